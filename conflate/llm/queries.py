@@ -9,6 +9,7 @@ from conflate.llm.pitman_yor import op5_lm
 from conflate.llm.quality import op8_quality
 from conflate.llm.sharding import op9_sharding
 from conflate.llm.simhash import op1_simhash
+from conflate.llm.substring_dedup import op4_substring_dedup
 from conflate.llm.topk import OP6_SQL, op6_topk
 from conflate.llm.url_filter import op10_url_filter
 
@@ -16,6 +17,7 @@ QUERIES = {
     "op1_simhash": op1_simhash,
     "op2_packing": op2_packing,
     "op3_mixing": op3_mixing,
+    "op4_substring_dedup": op4_substring_dedup,
     "op5_lm": op5_lm,
     "op6_topk": op6_topk,
     "op7_exact_dedup": op7_exact_dedup,
