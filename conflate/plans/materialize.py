@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import shutil
 import tempfile
 import uuid
@@ -43,3 +44,9 @@ def discard(df: DataFrame) -> None:
     for f in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
         path = jvm.org.apache.hadoop.fs.Path(f)
         path.getFileSystem(conf).delete(path, True)
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark's cleaner remove shuffle files that no live plan refers to any more."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
