@@ -118,13 +118,14 @@ def compare_tiles(a: np.ndarray, b: np.ndarray, radius: int, same: bool, step: i
     """Index pairs of rows of ``a`` and ``b`` (n x words, uint64) within ``radius`` bits, tile by tile.
 
     Rows are sorted by population count, so a block of ``a`` meets only the run of ``b``
-    whose counts come within the radius. Of several words, the first is compared alone
-    and the others only where it passes.
+    whose counts come within the radius. Of several words, one must differ in at most its even share
+    of the radius, so pairs that fail this word by word are never compared in full.
     """
     pa, pb = np.bitwise_count(a).sum(axis=1, dtype=np.int64), np.bitwise_count(b).sum(axis=1, dtype=np.int64)
     oa, ob = np.argsort(pa, kind="stable"), np.argsort(pb, kind="stable")
     sa, sb, ca, cb = a[oa], b[ob], pa[oa], pb[ob]
-    first = np.ascontiguousarray(sb[:, 0])
+    columns = [np.ascontiguousarray(c) for c in sb.T]
+    part = radius // a.shape[1]
     for lo in range(0, len(sa), step):
         block, hi = sa[lo : lo + step], min(lo + step, len(sa))
         left = int(np.searchsorted(cb, ca[lo] - radius, "left"))
@@ -133,7 +134,9 @@ def compare_tiles(a: np.ndarray, b: np.ndarray, radius: int, same: bool, step: i
             left = max(left, lo)
         for at in range(left, right, 8192):
             end = min(at + 8192, right)
-            close = np.bitwise_count(block[:, 0, None] ^ first[None, at:end]) <= radius
+            close = np.bitwise_count(block[:, 0, None] ^ columns[0][None, at:end]) <= part
+            for k in range(1, len(columns)):
+                close |= np.bitwise_count(block[:, k, None] ^ columns[k][None, at:end]) <= part
             i, j = np.nonzero(close)
             if len(i) and a.shape[1] > 1:
                 near = np.bitwise_count(block[i] ^ sb[at + j]).sum(axis=1) <= radius
@@ -167,7 +170,11 @@ class _Forest:
                 return top
             self.up = top
 
-    def add(self, i: np.ndarray, j: np.ndarray) -> None:
+    def apart(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        r = self.roots()
+        return r[i] != r[j]
+
+    def add(self, i: np.ndarray, j: np.ndarray, keep: bool = True) -> None:
         """Join the ends of many links; those inside one tree cost no loop."""
         for at in range(0, len(i), 4096):
             r, x, y = self.roots(), i[at : at + 4096], j[at : at + 4096]
@@ -176,19 +183,21 @@ class _Forest:
                 a, b = self.root(p), self.root(q)
                 if a != b:
                     self.up[max(a, b)] = min(a, b)
-                    self.links.append((p, q))
+                    if keep:
+                        self.links.append((p, q))
 
 
-def near_links(prints: DataFrame, radius: int, n_words: int = 1, tile_rows: int = TILE_ROWS, least_tiles: int = 16, sure: int | None = None) -> DataFrame:
+def near_links(prints: DataFrame, radius: int, n_words: int = 1, tile_rows: int = TILE_ROWS, least_tiles: int = 16, brackets: tuple[int, ...] | None = None) -> DataFrame:
     """Links between rows of ``prints(node, f0.., pop)`` whose fingerprints differ in at most ``radius`` bits.
 
     Exact: rows are dealt into tiles by population count, and every tile pair that could
     hold a link is compared in full by one task. A row is sent once for each tile pair it takes part in:
-    a fixed number of times until tiles reach ``tile_rows`` rows. Of the links of at most ``sure`` bits
-    (all, by default) a task returns only those that join two of its trees, fewer than its
-    rows, which preserves components; wider links are returned where these trees do not join their ends.
+    a fixed number of times until tiles reach ``tile_rows`` rows. A task returns only links that join two of
+    its trees, which preserves components. With ``brackets`` of ascending distances up to the radius, it keeps
+    such a forest for each bracket, over links of that distance or less, so that near links are never
+    replaced by wider ones; it returns at most as many links as it has rows times the brackets.
     """
-    sure = radius if sure is None else sure
+    brackets = brackets or (radius,)
     spark = prints.sparkSession
     names = [f"f{k}" for k in range(n_words)]
     counts = {r["pop"]: r["n"] for r in prints.groupBy("pop").agg(F.count("*").alias("n")).collect()}
@@ -222,21 +231,23 @@ def near_links(prints: DataFrame, radius: int, n_words: int = 1, tile_rows: int
         bits = np.ascontiguousarray(f[names].to_numpy(dtype=np.int64)).view(np.uint64)
         same = bool(f["same"].iloc[0])
         ia, ib = (np.arange(len(f)),) * 2 if same else (np.nonzero(left)[0], np.nonzero(~left)[0])
-        trees, wide = _Forest(len(f)), []
+        trees = [_Forest(len(f)) for _ in brackets]
         for i, j in compare_tiles(bits[ia], bits[ib], radius, same):
             i, j = ia[i], ib[j]
-            if sure < radius:
-                tight = np.bitwise_count(bits[i] ^ bits[j]).sum(axis=1) <= sure
-                wide.append((i[~tight], j[~tight]))
-                i, j = i[tight], j[tight]
-            trees.add(i, j)
-        if trees.links:
-            x, y = np.array(trees.links).T
+            if same:
+                once = i < j
+                i, j = i[once], j[once]
+            far = np.searchsorted(brackets, np.bitwise_count(bits[i] ^ bits[j]).sum(axis=1, dtype=np.int64))
+            for k, tree in enumerate(trees):
+                new = far == k
+                x, y = i[new], j[new]
+                for wider in trees[k + 1 :]:
+                    wider.add(x, y, keep=False)
+                tree.add(x, y)
+        links = [x for t in trees for x in t.links]
+        if links:
+            x, y = np.array(links).T
             yield pd.DataFrame({"src": node[x], "dst": node[y]})
-        r = trees.roots()
-        for i, j in wide:
-            apart = (r[i] != r[j]) & ((i < j) | (not same))
-            yield pd.DataFrame({"src": node[i[apart]], "dst": node[j[apart]]})
 
     kind = prints.schema["node"].dataType.simpleString()
     placed = dealt.repartition(n_parts, "pair")
@@ -294,13 +305,13 @@ def verified_links(docs: DataFrame, links: DataFrame, width: int, least: float)
     return links.join(a, "src").join(b, "dst").mapInPandas(run, "src long, dst long")
 
 
-def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, radius: int = 30, n_words: int = 2, sure: int = 12) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, radius: int = 30, n_words: int = 2, brackets: tuple[int, ...] = (8, 12, 16, 20, 24, 30)) -> DataFrame:
     """Keep one row of each group of near-duplicate texts, with all columns of ``docs``.
 
     Candidates are all pairs whose ``n_words`` x 64-bit fingerprints over ``width``-word shingles differ in
     at most ``radius`` bits (at a similarity of 0.8 two texts differ in 19 of 128 bits on average, with a
-    spread of 4); those with a shingle similarity of ``least`` or more are linked. Of pairs within
-    ``sure`` bits only a spanning forest is checked, so a large group costs as many checks as it has texts. Of each
+    spread of 4); those with a shingle similarity of ``least`` or more are linked. Of the pairs up to
+    each of the ``brackets`` only spanning forests are checked, so a large group costs checks in proportion to its texts. Of each
     component the row with the smallest id stays. Blank texts are alike. Texts that are equal fall
     together first; a null id sorts last.
     """
@@ -314,7 +325,7 @@ def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, ra
     # Texts with one and the same fingerprint: each is checked against the smallest of them, and the smallest goes on to the tiles.
     lead = texts.groupBy(*names, "pop").agg(F.min("node").alias("node"))
     equal = texts.alias("t").join(lead.alias("l"), names).where("t.node <> l.node").select(F.col("t.node").alias("src"), F.col("l.node").alias("dst"))
-    links = materialize(near_links(lead, radius, n_words, sure=sure).union(equal), "links")
+    links = materialize(near_links(lead, radius, n_words, brackets=brackets).union(equal), "links")
     labels = connected_components(verified_links(keyed, links, width, least))
     order = F.struct(F.col("least").isNull().alias("no_id"), F.col("least"), F.col("node"))
     named = texts.join(labels, "node", "left").select("node", order.alias("o"), F.coalesce("component", "node").alias("c"))
