@@ -17,18 +17,32 @@ from itertools import count
 import numpy as np
 import pandas as pd
 import xxhash
+import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from conflate.llm.text import table, words_of
-from conflate.plans.materialize import materialize
+from conflate.plans.materialize import materialize, release
 
 CONTEXTS = 257
 START = 256
-END_KEY = xxhash.xxh64_intdigest(b"", 0)
+KEY_SHIFT = np.uint64(16)  # words go by the upper 48 bits of their hash
+END_KEY = np.uint64(xxhash.xxh64_intdigest(b"", 0)) >> KEY_SHIFT
 SMALL = 32
 
 
+def squeeze(a: np.ndarray, dtype: str) -> bytes:
+    """An array as compressed byte planes: high bytes of small numbers cost next to nothing."""
+    raw = np.ascontiguousarray(a, dtype=dtype)
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(raw.view(np.uint8).reshape(len(raw), -1).T).tobytes())
+
+
+def expand(b: bytes, dtype: str) -> np.ndarray:
+    size = np.dtype(dtype).itemsize
+    planes = np.frombuffer(zstandard.ZstdDecompressor().decompress(b), np.uint8).reshape(size, -1)
+    return np.ascontiguousarray(planes.T).view(dtype).ravel()
+
+
 @dataclass
 class Totals:
     """What the sampler knows of the whole corpus: customers and, for each sweep, tables of every restaurant."""
@@ -126,9 +140,10 @@ def chunk_table(docs: DataFrame, learn: Column, chunk_bytes: int) -> DataFrame:
             nonlocal made, vocab, ids, learns, lens, toks, size
             words = list(vocab)
             row = {
-                "chunk": (task << 32) + made, "doc_ids": ids, "learn": np.array(learns, np.uint8).tobytes(), "lens": np.array(lens, "<u4").tobytes(),
-                "toks": np.concatenate([np.zeros(0, "<u4"), *toks]).tobytes(),
-                "keys": np.fromiter((xxhash.xxh64_intdigest(x, 0) for x in words), "<u8", len(words)).tobytes(), "last": bytes(x[-1] for x in words),
+                "chunk": (task << 32) + made, "doc_ids": ids, "learn": np.array(learns, np.uint8).tobytes(), "lens": squeeze(np.array(lens), "<u4"),
+                "toks": squeeze(np.concatenate([np.zeros(0, "<u4"), *toks]), "<u4"),
+                "keys": squeeze(np.fromiter((xxhash.xxh64_intdigest(x, 0) for x in words), np.uint64, len(words)) >> KEY_SHIFT, "<u8"),
+                "last": squeeze(np.fromiter((x[-1] for x in words), np.uint8, len(words)), "u1"),
             }
             made, size, ids, learns, lens, toks = made + 1, 0, [], [], [], []
             vocab = defaultdict(count().__next__)
@@ -165,10 +180,10 @@ class Pairs:
 
     @classmethod
     def of(cls, row: pd.Series, n_buckets: int) -> Pairs:
-        lens = np.frombuffer(row["lens"], "<u4").astype(np.int64)
-        toks = np.frombuffer(row["toks"], "<u4").astype(np.int64)
-        keys = np.append(np.frombuffer(row["keys"], "<u8"), np.uint64(END_KEY))
-        last = np.append(np.frombuffer(row["last"], np.uint8).astype(np.int64), 0)
+        lens = expand(row["lens"], "<u4").astype(np.int64)
+        toks = expand(row["toks"], "<u4").astype(np.int64)
+        keys = np.append(expand(row["keys"], "<u8"), END_KEY)
+        last = np.append(expand(row["last"], "u1").astype(np.int64), 0)
         ends = np.cumsum(lens + 1) - 1
         w = np.empty(int(lens.sum()) + len(lens), np.int64)
         inner = np.ones(len(w), bool)
@@ -176,7 +191,7 @@ class Pairs:
         w[inner], w[ends] = toks, len(keys) - 1
         k = np.r_[START, last[w[:-1]]] if len(w) else w
         k[np.r_[0, ends[:-1] + 1]] = START
-        bucket = (keys >> np.uint64(20)) % np.uint64(n_buckets)
+        bucket = (keys >> np.uint64(8)) % np.uint64(n_buckets)
         order = np.lexsort((keys, bucket))
         rank = np.empty(len(order), np.int64)
         rank[order] = np.arange(len(order))
@@ -201,15 +216,15 @@ def requests(chunks: DataFrame, n_buckets: int) -> DataFrame:
                 for b in np.nonzero(np.diff(cuts))[0].tolist():
                     x, y = cuts[b], cuts[b + 1]
                     i, j = starts[x], starts[y]
-                    out.append((b, row["chunk"], p.keys[live[x:y]].astype("<u8").tobytes(), used[live[x:y]].astype("<u2").tobytes(), p.context[i:j].astype("<u2").tobytes(), p.learned[i:j].astype("<u4").tobytes()))
+                    out.append((b, row["chunk"], squeeze(p.keys[live[x:y]], "<u8"), squeeze(used[live[x:y]], "<u2"), squeeze(p.context[i:j], "<u2"), squeeze(p.learned[i:j], "<u4")))
                 yield pd.DataFrame(out, columns=["bucket", "chunk", "keys", "sizes", "contexts", "counts"])
 
     return chunks.select("chunk", "learn", "lens", "toks", "keys", "last").mapInPandas(run, "bucket int, chunk long, keys binary, sizes binary, contexts binary, counts binary")
 
 
 def _unpack(row) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    sizes = np.frombuffer(row.sizes, "<u2").astype(np.int64)
-    return np.frombuffer(row.keys, "<u8"), sizes, np.frombuffer(row.contexts, "<u2").astype(np.int64), np.frombuffer(row.counts, "<u4").astype(np.int64)
+    counts = expand(row.counts, "<u4").astype(np.int64) if hasattr(row, "counts") else np.zeros(0, np.int64)
+    return expand(row.keys, "<u8"), expand(row.sizes, "<u2").astype(np.int64), expand(row.contexts, "<u2").astype(np.int64), counts
 
 
 def gather(asked: DataFrame) -> DataFrame:
@@ -228,7 +243,7 @@ def gather(asked: DataFrame) -> DataFrame:
         code, at = np.unique(w * CONTEXTS + ctx, return_inverse=True)
         total = np.bincount(at, weights=c, minlength=len(code))
         sizes = np.bincount(code // CONTEXTS, minlength=len(words))
-        return pd.DataFrame([(int(f["bucket"].iloc[0]), words.astype("<u8").tobytes(), sizes.astype("<u2").tobytes(), (code % CONTEXTS).astype("<u2").tobytes(), total.astype("<u4").tobytes())], columns=["bucket", "keys", "sizes", "contexts", "counts"])
+        return pd.DataFrame([(int(f["bucket"].iloc[0]), squeeze(words, "<u8"), squeeze(sizes, "<u2"), squeeze(code % CONTEXTS, "<u2"), squeeze(total, "<u4"))], columns=["bucket", "keys", "sizes", "contexts", "counts"])
 
     return asked.groupBy("bucket").applyInPandas(run, "bucket int, keys binary, sizes binary, contexts binary, counts binary")
 
@@ -317,7 +332,7 @@ def answers(asked: DataFrame, state: DataFrame, totals: Totals, sweeps: int, bur
         logp = np.log10(p / (sweeps - burn)).astype("<f4")
         ends = np.cumsum([0, *(len(x) for _, _, _, x in rows)])
         return pd.DataFrame(
-            [(r[0], bucket, logp[a:b].tobytes(), cw[x].astype("<u4").tobytes()) for r, x, a, b in zip(rows, at, ends, ends[1:], strict=False)],
+            [(r[0], bucket, squeeze(logp[a:b], "<f4"), squeeze(cw[x], "<u4")) for r, x, a, b in zip(rows, at, ends, ends[1:], strict=False)],
             columns=["chunk", "bucket", "logp", "words"],
         )
 
@@ -335,20 +350,21 @@ def score_texts(docs: DataFrame, learn: Column | None = None, sweeps: int = 5, b
     """
     learn = F.lit(True) if learn is None else learn
     chunks = materialize(chunk_table(docs, learn, chunk_bytes), "chunks")
-    n_buckets = max(16, chunks.count() // 4)
+    n_buckets = max(16, chunks.count() // 2)
     state = materialize(gather(requests(chunks, n_buckets)), "state")
+    release(docs.sparkSession)
     totals = learn_totals(state, sweeps, seed)
-    answered = answers(requests(chunks, n_buckets), state, totals, sweeps, burn, seed)
+    answered = answers(requests(chunks, n_buckets).drop("counts"), state, totals, sweeps, burn, seed)
     n, v = totals.tokens, totals.words
 
     def run(chunk: pd.DataFrame, got: pd.DataFrame) -> pd.DataFrame:
         row = chunk.iloc[0]
         p = Pairs.of(row, n_buckets)
         got = got.sort_values("bucket")
-        logp = np.concatenate([np.frombuffer(x, "<f4") for x in got["logp"]]).astype(float)
+        logp = np.concatenate([expand(x, "<f4") for x in got["logp"]]).astype(float)
         live = np.nonzero(np.bincount(p.word, minlength=len(p.keys)))[0]
         c = np.zeros(len(p.keys))
-        c[live] = np.concatenate([np.frombuffer(x, "<u4") for x in got["words"]])
+        c[live] = np.concatenate([expand(x, "<u4") for x in got["words"]])
         ct = c[p.word[p.token]]
         docs_n = len(row["doc_ids"])
         total = lambda x: np.bincount(p.doc, weights=x, minlength=docs_n)
