@@ -98,15 +98,15 @@ def map_pairs(m: DataFrame) -> DataFrame:
     )
 
 
-def solve(joined: DataFrame, mpp_range: tuple[int, int] | None = (1000, 16000), aspect: tuple[float, float] | None = (0.8, 1.25)) -> DataFrame:
+def solve(joined: DataFrame, mpp_range: tuple[int, int] | None = (1000, 16000), aspect: tuple[float, float] | None = (0.8, 1.25), upright: bool = True) -> DataFrame:
     """Scale and shift from two point pairs: two equations in each coordinate.
 
-    Pairs that share a coordinate on the map give no scale and are left out, as are mirrored, implausible or uneven scales.
+    Pairs that share a coordinate on the map give no scale and are left out, as are mirrored (with ``upright``), implausible or uneven scales.
     Scales are millimetres of ground for a thousandth of a pixel, so a thousand of them are the millimetres a pixel.
     """
     out = joined.where("mx1 <> mx2 and my1 <> my2").withColumn("sx", (F.col("x2") - F.col("x1")) / (F.col("mx2") - F.col("mx1"))).withColumn(
         "sy", (F.col("y2") - F.col("y1")) / (F.col("my2") - F.col("my1"))
-    ).where("sx > 0 and sy > 0")
+    ).where("sx > 0 and sy > 0" if upright else "sx <> 0 and sy <> 0")
     if mpp_range:
         lo, hi = (v / 1000 for v in mpp_range)
         out = out.where(F.col("sx").between(lo, hi) & F.col("sy").between(lo, hi))
@@ -168,6 +168,22 @@ def examine(cands: DataFrame, m: DataFrame, s: DataFrame, alpha: float, delta: i
     return exam.accept(exam.score(keep, m, s, delta, place(), PAIR_KEYS), n, alpha, count_mode)
 
 
+def exhaustive(m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, count_mode: str = "paper", trials: int | None = None, seed: int = 1, strict: bool = False) -> DataFrame:
+    """Every pair of map points against every ordered pair of image points, each transformation examined: the baseline.
+
+    ``trials`` takes so many map pairs in a seeded hash order instead of all of them: the randomised variant, which
+    misses with a chance of about (1 - alpha^2)^trials.
+    """
+    mp = map_pairs(m)
+    if trials is not None:
+        mp = mp.orderBy(F.xxhash64(F.lit(seed), "m1", "m2"), "m1", "m2").limit(trials)
+    cols = ["s_id", "x", "y"]
+    a, b = (s.select(*[F.col(c).alias(f"{c}{i}") for c in cols]) for i in (1, 2))
+    sp = a.crossJoin(b).where("s_id1 <> s_id2").withColumnRenamed("s_id1", "s1").withColumnRenamed("s_id2", "s2")
+    cands = solve(sp.crossJoin(F.broadcast(mp)), None, None, upright=False)
+    return exam.accept(exam.score(cands.select(*PAIR_KEYS), m, s, delta, place(), PAIR_KEYS), sizes(m), alpha, count_mode, strict)
+
+
 def match_unknown(
     m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, per_cell: int = 10, branching: int = 4, pruners: Pruners = Pruners(),
     levels: str = "bottom_up", count_mode: str = "one_to_one", trace: list | None = None,
