@@ -343,7 +343,7 @@ def q_metric_map(spark, d):
     """The measures of a map as one map value, taken apart again by key."""
     maps, truth, got = known_pairs(spark, d, 1)
     pr = ev.pair_pr(got, truth, maps.select("map_id"))
-    bag = pr.select("map_id", F.map_from_entries(F.array(*[F.struct(F.lit(c), F.col(c)) for c in ("correct", "returned", "relevant")])).alias("bag"))
+    bag = pr.select("map_id", F.map_from_entries(F.array(*[F.struct(F.lit(c).alias("k"), F.col(c).alias("v")) for c in ("correct", "returned", "relevant")])).alias("bag"))
     return bag.select("map_id", *[F.element_at("bag", c).alias(c) for c in ("correct", "returned", "relevant")])
 
 

@@ -93,16 +93,16 @@ every as (select m.map_id, m.m_id, s.s_id, m.area, s.x - m.gx as tx, s.y - m.gy
 votes as (select map_id, floor(tx / {d})::bigint as cx, floor(ty / {d})::bigint as cy, count(distinct m_id) as voters from every group by all),
 cand as (select distinct map_id, area, tx, ty, floor(tx / {d})::bigint as cx, floor(ty / {d})::bigint as cy from every where fit),
 nine as (select i.i, j.j from (values (-1), (0), (1)) i(i), (values (-1), (0), (1)) j(j)),
+c9 as (select map_id, cx, cy, cx + i as vx, cy + j as vy from (select distinct map_id, cx, cy from cand), nine),
 full_cells as (
-  select c.map_id, c.cx, c.cy from (select distinct map_id, cx, cy from cand) c, nine
-  join votes v on v.map_id = c.map_id and v.cx = c.cx + nine.i and v.cy = c.cy + nine.j
+  select c.map_id, c.cx, c.cy from c9 c join votes v on v.map_id = c.map_id and v.cx = c.vx and v.cy = c.vy
   join msize z on z.map_id = c.map_id group by c.map_id, c.cx, c.cy, z.m_size having sum(v.voters) * 1000000 >= z.m_size * {alpha_ppm}),
 kept as (select cand.* from cand semi join full_cells using (map_id, cx, cy)),
-landed as (select k.map_id, k.area, k.tx, k.ty, m.m_id, m.gx + k.tx as x, m.gy + k.ty as y from kept k join m using (map_id)),
+landed as (select *, floor(x / {d})::bigint as cx, floor(y / {d})::bigint as cy from (select k.map_id, k.area, k.tx, k.ty, m.m_id, m.gx + k.tx as x, m.gy + k.ty as y from kept k join m using (map_id))),
 spread as (select area, s_id, x as ix, y as iy, floor(x / {d})::bigint + nine.i as cx, floor(y / {d})::bigint + nine.j as cy from img, nine),
 hits as (
   select l.map_id, l.tx, l.ty, l.m_id, s.s_id, (l.x - s.ix) * (l.x - s.ix) + (l.y - s.iy) * (l.y - s.iy) as d2
-  from landed l join spread s on s.area = l.area and s.cx = floor(l.x / {d})::bigint and s.cy = floor(l.y / {d})::bigint
+  from landed l join spread s on s.area = l.area and s.cx = l.cx and s.cy = l.cy
   where (l.x - s.ix) * (l.x - s.ix) + (l.y - s.iy) * (l.y - s.iy) <= {d}::bigint * {d}),
 per_m as (select map_id, tx, ty, m_id, min(d2) as d2, (min((d2, s_id)))[2] as s_id from hits group by all),
 scored as (select map_id, tx, ty, count(*) as n_m, count(distinct s_id) as n_s, cast(sum(d2) as bigint) as sse from per_m group by all),

@@ -1 +1 @@
-"""Structured Streaming operators."""
+"""Structured Streaming over detections that arrive as events."""
