@@ -133,16 +133,16 @@ class Mix:
     seed: int
 
     def decide(self, placed: DataFrame) -> DataFrame:
-        """Add ``source_size, target, copies``; all sides joined are bounded by sources and blocks and broadcast."""
+        """Add ``__source_size, __target, __copies``; all sides joined are bounded by sources and blocks and broadcast."""
         spark = placed.sparkSession
         p = self.plan
         rows = [(s, p.sizes[s], p.targets[s], p.edge.get(s, (None,))[0], self.cuts.get(s), self.closing.get(s)) for s in self.sources]
-        per = spark.createDataFrame(rows, "__source string, source_size long, target double, __edge int, __cut long, __close long")
+        per = spark.createDataFrame(rows, "__source string, __source_size long, __target double, __edge int, __cut long, __close long")
         whole = spark.createDataFrame([(s, b, n) for (s, b), n in p.draws.items()], "__source string, __block int, __draws int")
         extra = ((F.col("__block") == F.col("__edge")) & (F.col("__h") <= F.col("__cut"))) | (F.col("__h") == F.col("__close"))
         return (
             placed.join(F.broadcast(per), "__source").join(F.broadcast(whole), ["__source", "__block"], "left")
-            .withColumn("copies", F.coalesce("__draws", F.lit(0)) + F.coalesce(extra.cast("int"), F.lit(0)))
+            .withColumn("__copies", F.coalesce("__draws", F.lit(0)) + F.coalesce(extra.cast("int"), F.lit(0)))
             .drop("__edge", "__cut", "__close", "__draws")
         )
 
@@ -177,7 +177,7 @@ def settle(docs: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float
     due = spark.createDataFrame(gaps, "__source string, gap long, pass int")
     off = F.abs(F.col("size") - F.col("gap"))
     closing = (
-        mix.decide(rows).join(F.broadcast(due), "__source").where((F.col("copies") <= F.col("pass")) & (off < F.col("gap")))
+        mix.decide(rows).join(F.broadcast(due), "__source").where((F.col("__copies") <= F.col("pass")) & (off < F.col("gap")))
         .groupBy("__source").agg(F.min(F.struct(off.alias("off"), F.col("__h"))).alias("c")).collect()
     )
     mix.closing = {r["__source"]: r["c"]["__h"] for r in closing}
@@ -193,7 +193,7 @@ def mixed_rows(docs: DataFrame, **options) -> DataFrame:
     mix, _ = settle(docs, **options)
     placed = docs.select("*", _source().alias("__source"), F.xxhash64(F.lit(mix.seed), _row_hash()).alias("__h"))
     placed = placed.withColumn("__block", F.pmod("__h", F.lit(mix.n_blocks)).cast("int"))
-    each = mix.decide(placed).where("copies > 0").withColumn("__draw", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)))
+    each = mix.decide(placed).where("__copies > 0").withColumn("__draw", F.explode(F.sequence(F.lit(0), F.col("__copies") - 1)))
     deal = docs.sparkSession.createDataFrame([(*k, v) for k, v in mix.plan.shards.items()], "__source string, __block int, __draw int, __at int")
     return each.join(F.broadcast(deal), ["__source", "__block", "__draw"], "left").select(
         *docs.columns, F.coalesce("__at", F.pmod("__h", F.lit(mix.n_shards)).cast("int")).alias("__shard"),
@@ -209,4 +209,6 @@ def write_shards(docs: DataFrame, path: str, **options) -> None:
 
 def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mix, rows = settle(table(spark, sf_dir, "documents"))
-    return mix.decide(rows).select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
+    return mix.decide(rows).select(
+        "doc_id", "size", F.col("__source_size").alias("source_size"), F.col("__target").alias("target"), (F.col("size") * F.col("__copies")).alias("taken")
+    )

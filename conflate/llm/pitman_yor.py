@@ -34,7 +34,7 @@ SMALL = 32
 def squeeze(a: np.ndarray, dtype: str) -> bytes:
     """An array as compressed byte planes: high bytes of small numbers cost next to nothing."""
     raw = np.ascontiguousarray(a, dtype=dtype)
-    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(raw.view(np.uint8).reshape(len(raw), -1).T).tobytes())
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(raw.view(np.uint8).reshape(len(raw), raw.itemsize).T).tobytes())
 
 
 def expand(b: bytes, dtype: str) -> np.ndarray:
