@@ -31,16 +31,19 @@ def shift_candidates(m: DataFrame, s: DataFrame, pruners: Pruners = Pruners()) -
 
 
 def vote_cells(m: DataFrame, s: DataFrame, delta: int) -> DataFrame:
-    """Distinct map points that vote for each cell of shifts: every (map point, image point) names the shift that joins them."""
+    """Votes for each cell of shifts: every (map point, image point) names the shift that joins them.
+
+    One aggregation with map-side partial counts; a map point that votes twice in a cell only loosens the bound.
+    """
     every = shift_candidates(m, s, Pruners(degree=False, bearings=False))
-    return every.groupBy("map_id", cell("tx", delta).alias("cx"), cell("ty", delta).alias("cy")).agg(F.count_distinct("m_id").alias("voters"))
+    return every.groupBy("map_id", cell("tx", delta).alias("cx"), cell("ty", delta).alias("cy")).agg(F.count("*").alias("voters"))
 
 
 def vote(cands: DataFrame, m: DataFrame, s: DataFrame, alpha: float, delta: int) -> DataFrame:
     """Keep candidates that enough map points could vote for: a lossless filter ahead of the exam.
 
     If a candidate brings a map point within delta of an image point, the two name a shift within delta of it, which lies in
-    one of the nine cells around the candidate's. The sum of these cells' voters is thus at least the number
+    one of the nine cells around the candidate's. The sum of these cells' votes is thus at least the number
     of points it matches, and candidates whose sum is below what the exam asks for cannot pass.
     """
     cells = vote_cells(m, s, delta)

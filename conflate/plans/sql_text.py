@@ -90,7 +90,7 @@ def shifts(only: str = "true", cond: str | None = None, alpha_ppm: int = 700000,
 use_maps as (select map_id from maps where {only}),
 m as (select mp.* from mp join use_maps using (map_id)),
 every as (select m.map_id, m.m_id, s.s_id, m.area, s.x - m.gx as tx, s.y - m.gy as ty, ({cond}) as fit from m join img s on s.area = m.area),
-votes as (select map_id, floor(tx / {d})::bigint as cx, floor(ty / {d})::bigint as cy, count(distinct m_id) as voters from every group by all),
+votes as (select map_id, floor(tx / {d})::bigint as cx, floor(ty / {d})::bigint as cy, count(*) as voters from every group by all),
 cand as (select distinct map_id, area, tx, ty, floor(tx / {d})::bigint as cx, floor(ty / {d})::bigint as cy from every where fit),
 nine as (select i.i, j.j from (values (-1), (0), (1)) i(i), (values (-1), (0), (1)) j(j)),
 c9 as (select map_id, cx, cy, cx + i as vx, cy + j as vy from (select distinct map_id, cx, cy from cand), nine),
