@@ -23,40 +23,80 @@ def _inside_circle(a, b, c, p) -> bool:
 def delaunay_of(points: list[tuple[int, int]]) -> list[tuple[int, int, int]]:
     """Counter-clockwise triangles, as index triples, of distinct points that do not all lie on a line.
 
-    Points join one at a time, in order; triangles whose circle holds the new point are replaced. A ghost triangle stands
-    on the outer side of every hull edge, so no far-away helper points distort the hull. Four points on one
-    circle keep whichever diagonal the order gives.
+    Points join one at a time in strips from left to right. Each is found by walking over the triangles from the last
+    one, and the triangles around it whose circle holds it are replaced. A ghost triangle stands on the outer side of every hull
+    edge, so no far-away helper points distort the hull. Four points on one circle keep whichever diagonal the
+    order gives.
     """
-    first = next(((0, j, k) for j in range(1, len(points)) for k in range(j + 1, len(points)) if _turn(points[0], points[j], points[k])), None)
-    if first is None:
+    if len(points) < 3:
+        return []
+    x0, x1 = min(p[0] for p in points), max(p[0] for p in points)
+    strips = max(1, int(len(points) ** 0.5))
+    strip = lambda p: (p[0] - x0) * strips // (x1 - x0 + 1)
+    order = sorted(range(len(points)), key=lambda k: (s := strip(points[k]), points[k][1] * (1 if s % 2 == 0 else -1), points[k][0]))
+    a, b = order[:2]
+    c = next((k for k in order[2:] if _turn(points[a], points[b], points[k])), None)
+    if c is None:
         return []
-    a, b, c = first
     if _turn(points[a], points[b], points[c]) < 0:
-        b, c = c, b
+        a, b = b, a
     ghost = -1
-    tri = {(a, b, c), (b, a, ghost), (c, b, ghost), (a, c, ghost)}
-    for n, p in enumerate(points):
+    apex: dict[tuple[int, int], int] = {}  # the third corner of the triangle to the left of an edge
+
+    def put(u: int, v: int, w: int) -> None:
+        apex[u, v], apex[v, w], apex[w, u] = w, u, v
+
+    def holds(u: int, v: int, w: int, p) -> bool:
+        """Whether the point conflicts with a triangle; beyond the hull edge, or on it, for a ghost."""
+        if ghost in (u, v, w):
+            while w != ghost:
+                u, v, w = v, w, u
+            e, f = points[u], points[v]
+            side = _turn(e, f, p)
+            return side > 0 or (side == 0 and min(e, f) <= p <= max(e, f))
+        return _inside_circle(points[u], points[v], points[w], p)
+
+    put(a, b, c)
+    for u, v in ((b, a), (c, b), (a, c)):
+        put(u, v, ghost)
+    at = (a, b, c)
+    for n in order:
         if n in (a, b, c):
             continue
-
-        def bad(t) -> bool:
-            if ghost in t:
-                i = t.index(ghost)
-                u, v = points[t[(i + 1) % 3]], points[t[(i + 2) % 3]]
-                side = _turn(u, v, p)
-                between = min(u, v) <= p <= max(u, v)
-                return side > 0 or (side == 0 and between)
-            return _inside_circle(*(points[k] for k in t), p)
-
-        hole = [t for t in tri if bad(t)]
-        edges = {(t[i], t[(i + 1) % 3]) for t in hole for i in range(3)}
-        tri -= set(hole)
-        tri |= {(u, v, n) for u, v in edges if (v, u) not in edges}
-    out = []
-    for t in tri:
-        if ghost not in t:
-            i = t.index(min(t))
-            out.append((t[i], t[(i + 1) % 3], t[(i + 2) % 3]))
+        p = points[n]
+        while ghost not in at:
+            u, v, w = at
+            across = next(((x, y) for x, y in ((u, v), (v, w), (w, u)) if _turn(points[x], points[y], p) < 0), None)
+            if across is None:
+                break
+            at = (across[1], across[0], apex[across[1], across[0]])
+        hole, todo, rim, gone = {frozenset(at)}, [at], [], []
+        while todo:
+            u, v, w = todo.pop()
+            gone += [(u, v), (v, w), (w, u)]
+            for x, y in ((u, v), (v, w), (w, u)):
+                z = apex[y, x]
+                other = frozenset((x, y, z))
+                if other in hole:
+                    continue
+                if holds(y, x, z, p):
+                    hole.add(other)
+                    todo.append((y, x, z))
+                else:
+                    rim.append((x, y))
+        for e in gone:
+            del apex[e]
+        for u, v in rim:
+            put(u, v, n)
+        x, y = next((u, v) for u, v in rim if ghost not in (u, v))
+        at = (x, y, n)
+    out = set()
+    for (u, v), w in apex.items():
+        if ghost not in (u, v, w):
+            k = min(u, v, w)
+            while u != k:
+                u, v, w = v, w, u
+            out.add((u, v, w))
     return sorted(out)
 
 
