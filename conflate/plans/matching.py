@@ -363,6 +363,22 @@ def q_labels_pr(spark, d):
     return a.select("*", ev.ratio(F.col("correct"), F.col("returned")).alias("precision"), ev.ratio(F.col("correct"), F.col("relevant")).alias("recall"))
 
 
+@query("q_prune_counts", _OK1 + f" select 'pairs' as step, count(*) as n from every union all select 'degree', count(*) from m join img s on s.area = m.area and m.degree = s.degree union all select 'bearings', count(*) from every where fit union all select 'vote', count(*) from kept union all select 'accepted', count(*) from ok")
+def q_prune_counts(spark, d):
+    """How many candidates each condition leaves, for one map of known scale."""
+    m, s = one_map(spark, d)
+    steps = {
+        "pairs": match.shift_candidates(m, s, Pruners(degree=False, bearings=False)), "degree": match.shift_candidates(m, s, Pruners(bearings=False)),
+        "bearings": match.shift_candidates(m, s), "vote": match.vote(match.shift_candidates(m, s), m, s, match.ALPHA, match.DELTA).select(*match.T_KEYS).distinct(),
+        "accepted": match.with_scale(m, s),
+    }
+    out = None
+    for k, df in steps.items():
+        one = df.agg(F.count("*").alias("n")).select(F.lit(k).alias("step"), "n")
+        out = one if out is None else out.union(one)
+    return out
+
+
 def _lattice(jitter: int, w: int, h: int) -> str:
     return (
         f"with {t.net('customer', 'c', jitter)}, img as (select s_id, x, y, degree, mask from c_pts), "

@@ -139,6 +139,21 @@ def q_text_raster(spark, d):
     return _text_ink(spark, d).groupBy("doc_id", "py").agg(F.count("*").alias("ink"), F.min("px").alias("x0"), F.max("px").alias("x1"))
 
 
+_CARRIER = "(select count(*) as texts, cast(sum(length(replace(replace({1}, ' ', ''), chr(10), ''))) as bigint) as ink from {0})"
+
+
+@query("q_raster_carriers", "select 'pages' as carrier, * from " + _CARRIER.format("pages", "html") + " union all select 'benchmark', * from " + _CARRIER.format("benchmark", "text") + " union all select 'conversations', * from " + _CARRIER.format("conversations", "text"))
+def q_raster_carriers(spark, d):
+    """The other text tables as character rasters: their texts and ink pixels."""
+    out = None
+    for name, key, text in (("pages", "page_id", "html"), ("benchmark", "item_id", "text"), ("conversations", "conv_id", "text")):
+        df = spark.read.parquet(f"{d}/{name}.parquet")
+        ink = raster.from_text(df, key, text).agg(F.count("*").alias("ink"))
+        one = df.agg(F.count("*").alias("texts")).crossJoin(ink).select(F.lit(name).alias("carrier"), "texts", "ink")
+        out = one if out is None else out.union(one)
+    return out
+
+
 @query("q_road_width", _TX + ", g as (select px - lag(px) over (partition by doc_id, py order by px) - 1 as gap from ink) select cast(gap as int) as gap, count(*) as n from g where gap > 0 group by gap")
 def q_road_width(spark, d):
     return ms.road_width(_text_ink(spark, d), ["doc_id"])

@@ -188,6 +188,14 @@ def test_sql_functions(spark):
     assert (r.d, r.a, r.c, r.b) == (3, 20, -1, 270)
 
 
+def test_table_functions(spark):
+    from conflate.functions import udtf
+
+    udtf.register(spark)
+    assert [tuple(r) for r in spark.sql("select * from ancestors(27, 2, 4)").collect()] == [(0, 1), (1, 6), (2, 27)]
+    assert [tuple(r) for r in spark.sql("select * from line_pixels(0, 0, 2, 1)").collect()] == [(0, 0), (1, 0), (2, 1)]
+
+
 def test_stream_equals_batch(spark, tmp_path):
     ev_ = spark.read.parquet(f"{DATA}/events.parquet")
     ev_.repartitionByRange(3, "ts").write.parquet(str(tmp_path / "in"))
