@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from conflate.llm.text import table, word_count
 from conflate.plans.materialize import materialize
 
-MAX_SOURCES = 100_000
+MAX_SOURCES = 2_000
 NO_SOURCE = "\x00null"
 
 
