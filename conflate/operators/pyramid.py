@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from conflate.functions.exprs import apply_scale_shift, idiv
 from conflate.operators import exam
 from conflate.operators.match import ALPHA, DELTA, pick_best, sizes
-from conflate.operators.prune import Pruners, box_counts, directions_near, pair_direction
+from conflate.operators.prune import Pruners, box_counts, pair_direction
 from conflate.plans.materialize import materialize
 
 PAIR_KEYS = ["map_id", "m1", "m2", "s1", "s2", "sx", "sy", "tx", "ty"]
