@@ -15,6 +15,9 @@ from conflate.operators.components import connected_components
 from conflate.plans.materialize import materialize
 
 TILE_ROWS = 1_000_000
+SET_ROWS = 512  # texts of a group that are compared by their shingle sets at once
+SET_TILES = 12
+SET_GRAMS = 4_000_000  # shingles in a tile of sets
 
 
 def shingle_hashes(words: list[bytes], width: int, seed: int = 42) -> np.ndarray:
@@ -52,28 +55,33 @@ def _remix(h: np.ndarray, k: int) -> np.ndarray:
         return x ^ (x >> np.uint64(31))
 
 
-def fingerprints(docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+def fingerprints(docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple[str, ...] = ("doc_id",), sets: bool = False) -> DataFrame:
     """``carry`` columns plus ``f0..`` (signed 64-bit words of the fingerprint) of every text; map-only.
 
     ``f0`` has the bits set in over half of the shingles' XXH64. Further words vote over a
-    mixed form of the same hashes. Null and blank texts have fingerprint zero.
+    mixed form of the same hashes. Null and blank texts have fingerprint zero. With ``sets`` there is also ``size``, the
+    number of distinct shingles.
     """
     names = [f"f{k}" for k in range(n_words)]
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            cols = {n: [] for n in names}
+            cols, size = {n: [] for n in names}, []
             for t in f["__text"]:
                 h = shingle_hashes(words_of(t), width)
+                if sets:
+                    size.append(len(np.unique(h)))
                 for k, n in enumerate(names):
                     cols[n].append(majority_bits(h if k == 0 else _remix(h, k)))
             out = f[list(carry)].copy()
             for n in names:
                 out[n] = np.array(cols[n], dtype=np.uint64).view(np.int64)
+            if sets:
+                out["size"] = size
             yield out
 
     given = docs.select(*carry, F.col("text").alias("__text"))
-    schema = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry] + [f"{n} long" for n in names])
+    schema = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry] + [f"{n} long" for n in names] + ["size int"] * sets)
     return given.mapInPandas(run, schema)
 
 
@@ -132,8 +140,8 @@ def compare_tiles(a: np.ndarray, b: np.ndarray, radius: int, same: bool, step: i
         right = int(np.searchsorted(cb, ca[hi - 1] + radius, "right"))
         if same:
             left = max(left, lo)
-        for at in range(left, right, 8192):
-            end = min(at + 8192, right)
+        for at in range(left, right, 2048):
+            end = min(at + 2048, right)
             close = np.bitwise_count(block[:, 0, None] ^ columns[0][None, at:end]) <= part
             for k in range(1, len(columns)):
                 close |= np.bitwise_count(block[:, k, None] ^ columns[k][None, at:end]) <= part
@@ -174,7 +182,7 @@ class _Forest:
         r = self.roots()
         return r[i] != r[j]
 
-    def add(self, i: np.ndarray, j: np.ndarray, keep: bool = True) -> None:
+    def add(self, i: np.ndarray, j: np.ndarray) -> None:
         """Join the ends of many links; those inside one tree cost no loop."""
         for at in range(0, len(i), 4096):
             r, x, y = self.roots(), i[at : at + 4096], j[at : at + 4096]
@@ -183,21 +191,17 @@ class _Forest:
                 a, b = self.root(p), self.root(q)
                 if a != b:
                     self.up[max(a, b)] = min(a, b)
-                    if keep:
-                        self.links.append((p, q))
+                    self.links.append((p, q))
 
 
-def near_links(prints: DataFrame, radius: int, n_words: int = 1, tile_rows: int = TILE_ROWS, least_tiles: int = 16, brackets: tuple[int, ...] | None = None) -> DataFrame:
+def near_links(prints: DataFrame, radius: int, n_words: int = 1, tile_rows: int = TILE_ROWS, least_tiles: int = 16) -> DataFrame:
     """Links between rows of ``prints(node, f0.., pop)`` whose fingerprints differ in at most ``radius`` bits.
 
     Exact: rows are dealt into tiles by population count, and every tile pair that could
     hold a link is compared in full by one task. A row is sent once for each tile pair it takes part in:
     a fixed number of times until tiles reach ``tile_rows`` rows. A task returns only links that join two of
-    its trees, which preserves components. With ``brackets`` of ascending distances up to the radius, it keeps
-    such a forest for each bracket, over links of that distance or less, so that near links are never
-    replaced by wider ones; it returns at most as many links as it has rows times the brackets.
+    its trees, which preserves components.
     """
-    brackets = brackets or (radius,)
     spark = prints.sparkSession
     names = [f"f{k}" for k in range(n_words)]
     counts = {r["pop"]: r["n"] for r in prints.groupBy("pop").agg(F.count("*").alias("n")).collect()}
@@ -231,20 +235,10 @@ def near_links(prints: DataFrame, radius: int, n_words: int = 1, tile_rows: int
         bits = np.ascontiguousarray(f[names].to_numpy(dtype=np.int64)).view(np.uint64)
         same = bool(f["same"].iloc[0])
         ia, ib = (np.arange(len(f)),) * 2 if same else (np.nonzero(left)[0], np.nonzero(~left)[0])
-        trees = [_Forest(len(f)) for _ in brackets]
+        tree = _Forest(len(f))
         for i, j in compare_tiles(bits[ia], bits[ib], radius, same):
-            i, j = ia[i], ib[j]
-            if same:
-                once = i < j
-                i, j = i[once], j[once]
-            far = np.searchsorted(brackets, np.bitwise_count(bits[i] ^ bits[j]).sum(axis=1, dtype=np.int64))
-            for k, tree in enumerate(trees):
-                new = far == k
-                x, y = i[new], j[new]
-                for wider in trees[k + 1 :]:
-                    wider.add(x, y, keep=False)
-                tree.add(x, y)
-        links = [x for t in trees for x in t.links]
+            tree.add(ia[i], ib[j])
+        links = tree.links
         if links:
             x, y = np.array(links).T
             yield pd.DataFrame({"src": node[x], "dst": node[y]})
@@ -275,58 +269,107 @@ def simhash_components(docs: DataFrame, width: int = 3, radius: int = 2) -> Data
     return prints.join(by_print, "f0").select("doc_id", F.lower(F.lpad(F.hex("f0"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def shingle_sets(docs: DataFrame, width: int) -> DataFrame:
-    """``node, grams``: the distinct shingle hashes of each text as packed little-endian 64-bit words, sorted."""
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            grams = [np.unique(shingle_hashes(words_of(t), width)).astype("<u8").tobytes() for t in f["text"]]
-            yield pd.DataFrame({"node": f["node"], "grams": grams})
-
-    return docs.select("node", "text").mapInPandas(run, "node long, grams binary")
-
-
-def verified_links(docs: DataFrame, links: DataFrame, width: int, least: float) -> DataFrame:
-    """Keep links whose texts' shingle sets have a Jaccard similarity of ``least`` or more."""
-    nodes = links.select(F.col("src").alias("node")).union(links.select(F.col("dst").alias("node"))).distinct()
-    sets = materialize(shingle_sets(docs.join(nodes, "node", "left_semi"), width), "shingles")
-    a = sets.select(F.col("node").alias("src"), F.col("grams").alias("ga"))
-    b = sets.select(F.col("node").alias("dst"), F.col("grams").alias("gb"))
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+def overlaps(a: list[np.ndarray], b: list[np.ndarray], step: int = 4096) -> np.ndarray:
+    """Number of common elements of each set of ``a`` with each of ``b``; sets are arrays of distinct hashes."""
+    out = np.zeros((len(a), len(b)), np.float32)
+    ta, tb = np.concatenate(a), np.concatenate(b)
+    ra, rb = np.repeat(np.arange(len(a)), [len(x) for x in a]), np.repeat(np.arange(len(b)), [len(x) for x in b])
+    both = np.intersect1d(ta, tb)
+    ia, ib = np.searchsorted(both, ta), np.searchsorted(both, tb)
+    if not len(both):
+        return out
+    ha, hb = both[np.minimum(ia, len(both) - 1)] == ta, both[np.minimum(ib, len(both) - 1)] == tb
+    ia, ra, ib, rb = ia[ha], ra[ha], ib[hb], rb[hb]
+    for lo in range(0, len(both), step):
+        n = min(step, len(both) - lo)
+        x, y = np.zeros((len(a), n), np.float32), np.zeros((len(b), n), np.float32)
+        now = (ia >= lo) & (ia < lo + n)
+        x[ra[now], ia[now] - lo] = 1
+        now = (ib >= lo) & (ib < lo + n)
+        y[rb[now], ib[now] - lo] = 1
+        out += x @ y.T
+    return out
+
+
+def similar_links(docs: DataFrame, groups: DataFrame, width: int, least: float) -> DataFrame:
+    """Links between texts of one group whose shingle sets have a Jaccard similarity of ``least`` or more.
+
+    ``groups(node, component, size)`` holds candidates, with the number of their shingles. All pairs of a group are compared by
+    their sets, and only pairs found similar join trees, so the links have the components of all similar pairs of
+    the group. A group over ``SET_ROWS`` texts is cut into tiles, and each pair of tiles is compared by itself: as many as
+    ``SET_TILES`` tiles at first, more once a tile would exceed what a task can hold.
+    """
+    spark = docs.sparkSession
+    counts = groups.groupBy("component").agg(F.count("*").alias("n"), F.sum("size").alias("grams")).where("n > 1")
+    cut = F.greatest(F.least(F.ceil(F.col("n") / SET_ROWS), F.lit(SET_TILES)), F.ceil(F.col("n") / (8 * SET_ROWS)), F.ceil(F.col("grams") / SET_GRAMS))
+    placed = materialize(groups.join(counts.withColumn("parts", cut.cast("int")), "component").select("node", "component", "size", "parts"), "placed")
+    moved = placed.agg(F.sum(F.col("size") * F.col("parts"))).first()[0] or 0
+    n_parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-moved // (SET_GRAMS // 4)))
+
+    def read(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            ok = []
-            for x, y in zip(f["ga"], f["gb"], strict=True):
-                p, q = np.frombuffer(x, dtype="<u8"), np.frombuffer(y, dtype="<u8")
-                both = len(np.intersect1d(p, q, assume_unique=True))
-                ok.append(both >= least * max(1, len(p) + len(q) - both))
-            yield f.loc[ok, ["src", "dst"]]
-
-    return links.join(a, "src").join(b, "dst").mapInPandas(run, "src long, dst long")
+            out = f[["node", "component", "parts"]].copy()
+            out["grams"] = [np.unique(shingle_hashes(words_of(t), width)).astype("<u8").tobytes() for t in f["text"]]
+            yield out
 
+    texts = docs.select("node", "text").join(placed, "node").dropDuplicates(["node"]).select("node", "component", "parts", "text")
+    sets = texts.mapInPandas(read, "node long, component long, parts int, grams binary")
+    tile = F.pmod(F.xxhash64("node", F.lit(7)), F.col("parts")).cast("int")
+    dealt = (
+        sets.withColumn("tile", tile).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+        .select("component", F.least("tile", "other").alias("lo"), F.greatest("tile", "other").alias("hi"), "tile", "node", "grams")
+    )
 
-def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, radius: int = 30, n_words: int = 2, brackets: tuple[int, ...] = (8, 12, 16, 20, 24, 30)) -> DataFrame:
+    def compare(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        got = [f for f in frames if len(f)]
+        if not got:
+            return
+        src, dst = [], []
+        for (_, lo, hi), f in pd.concat(got, ignore_index=True).groupby(["component", "lo", "hi"], sort=False):
+            node, tile = f["node"].to_numpy(), f["tile"].to_numpy()
+            grams = [np.frombuffer(x, dtype="<u8") for x in f["grams"]]
+            left, right = np.nonzero(tile == lo)[0], np.nonzero(tile == hi)[0]
+            if not len(left) or not len(right):
+                continue
+            sizes = np.array([len(x) for x in grams])
+            tree = _Forest(len(f))
+            for at in range(0, len(left), SET_ROWS):
+                some = left[at : at + SET_ROWS]
+                both = np.rint(overlaps([grams[i] for i in some], [grams[j] for j in right])).astype(np.int64)
+                union = sizes[some][:, None] + sizes[right][None, :] - both
+                i, j = np.nonzero(both >= least * np.maximum(1, union))
+                i, j = some[i], right[j]
+                tree.add(i[i != j], j[i != j])
+            src += [node[i] for i, _ in tree.links]
+            dst += [node[j] for _, j in tree.links]
+        yield pd.DataFrame({"src": np.array(src, np.int64), "dst": np.array(dst, np.int64)})
+
+    return dealt.repartition(n_parts, "component", "lo", "hi").mapInPandas(compare, "src long, dst long")
+
+
+def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, radius: int = 30, n_words: int = 2) -> DataFrame:
     """Keep one row of each group of near-duplicate texts, with all columns of ``docs``.
 
     Candidates are all pairs whose ``n_words`` x 64-bit fingerprints over ``width``-word shingles differ in
-    at most ``radius`` bits (at a similarity of 0.8 two texts differ in 19 of 128 bits on average, with a
-    spread of 4); those with a shingle similarity of ``least`` or more are linked. Of the pairs up to
-    each of the ``brackets`` only spanning forests are checked, so a large group costs checks in proportion to its texts. Of each
-    component the row with the smallest id stays. Blank texts are alike. Texts that are equal fall
+    at most ``radius`` bits. Fingerprints only form groups of texts that candidates connect; within a group all
+    pairs are compared by their shingle sets, and those with a similarity of ``least`` or more are linked. So no
+    pair that fails the check stands for another. Of each
+    component the row with the smallest id stays. Texts that are equal fall
     together first; a null id sorts last.
     """
     cols = docs.columns
     names = [f"f{k}" for k in range(n_words)]
     keyed = docs.withColumn("node", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id")), "prints")
+    prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id"), sets=True), "prints")
     pop = sum((F.bit_count(n) for n in names), F.lit(0)).cast("int")
-    texts = prints.groupBy("node").agg(*[F.first(n).alias(n) for n in names], F.min("doc_id").alias("least")).withColumn("pop", pop)
+    texts = prints.groupBy("node").agg(*[F.first(n).alias(n) for n in (*names, "size")], F.min("doc_id").alias("least")).withColumn("pop", pop)
     texts = materialize(texts, "texts")
-    # Texts with one and the same fingerprint: each is checked against the smallest of them, and the smallest goes on to the tiles.
+    # Texts with one and the same fingerprint are one row in the tiles and join its group.
     lead = texts.groupBy(*names, "pop").agg(F.min("node").alias("node"))
     equal = texts.alias("t").join(lead.alias("l"), names).where("t.node <> l.node").select(F.col("t.node").alias("src"), F.col("l.node").alias("dst"))
-    links = materialize(near_links(lead, radius, n_words, brackets=brackets).union(equal), "links")
-    labels = connected_components(verified_links(keyed, links, width, least))
+    reached = connected_components(materialize(near_links(lead, radius, n_words).union(equal), "links"))
+    groups = reached.union(reached.select(F.col("component").alias("node"), "component")).distinct()
+    labels = connected_components(similar_links(keyed, groups.join(texts.select("node", "size"), "node"), width, least))
     order = F.struct(F.col("least").isNull().alias("no_id"), F.col("least"), F.col("node"))
     named = texts.join(labels, "node", "left").select("node", order.alias("o"), F.coalesce("component", "node").alias("c"))
     stays = named.groupBy("c").agg(F.min("o").alias("o")).select(F.col("o.node").alias("node"), F.col("o.least").alias("least"))

@@ -117,6 +117,35 @@ def test_near_duplicates_leave_one_of_each_group(spark):
     assert sorted(r.doc_id for r in kept.collect()) == list(range(30))
 
 
+def grams_of(text, width=5):
+    w = text.lower().split()
+    return {tuple(w[i : i + width]) for i in range(max(1, len(w) - width + 1))}
+
+
+def brute_near_duplicates(texts, least=0.8):
+    """Smallest index of each component of texts that all pairs link."""
+    grams, group = [grams_of(t) for t in texts], list(range(len(texts)))
+    for i, j in itertools.combinations(range(len(texts)), 2):
+        both = len(grams[i] & grams[j])
+        if group[i] != group[j] and both >= least * (len(grams[i]) + len(grams[j]) - both):
+            a, b = sorted((group[i], group[j]))
+            group = [a if g == b else g for g in group]
+    return sorted(set(group))
+
+
+def test_near_duplicates_inside_a_family_of_templates(spark):
+    """Texts of one template, none near another but for planted pairs: failed checks must not stand for the pairs."""
+    rnd = random.Random(21)
+    base = [f"t{i}" for i in range(165)]
+    texts = [" ".join(base + [f"u{i}x{j}" for j in range(35)]) for i in range(400)]
+    for i in range(40):
+        texts.append(" ".join(texts[i * 7].split()[:-18] + [f"v{i}x{j}" for j in range(18)]))
+    rnd.shuffle(texts)
+    want = brute_near_duplicates(texts)
+    assert len(want) == 400
+    assert sorted(r.doc_id for r in simhash.drop_near_duplicates(docs_of(spark, texts)).collect()) == want
+
+
 def test_exact_dedup_against_a_dictionary(spark):
     rnd = random.Random(6)
     texts = [rnd.choice(["hot"] * 5 + [f"t{i}" for i in range(40)]) for _ in range(400)] + ["", None]
