@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -15,6 +16,7 @@ from conflate.operators.components import connected_components
 from conflate.plans.materialize import materialize
 
 TILE_ROWS = 1_000_000
+SHORT = 64  # distinct shingles of a text up to which candidates are found exactly
 SET_ROWS = 512  # texts of a group that are compared by their shingle sets at once
 SET_TILES = 12
 SET_GRAMS = 4_000_000  # shingles in a tile of sets
@@ -55,33 +57,37 @@ def _remix(h: np.ndarray, k: int) -> np.ndarray:
         return x ^ (x >> np.uint64(31))
 
 
-def fingerprints(docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple[str, ...] = ("doc_id",), sets: bool = False) -> DataFrame:
+def fingerprints(docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple[str, ...] = ("doc_id",), sets: bool = False, short: float = 0, least: float = 0.8) -> DataFrame:
     """``carry`` columns plus ``f0..`` (signed 64-bit words of the fingerprint) of every text; map-only.
 
     ``f0`` has the bits set in over half of the shingles' XXH64. Further words vote over a
-    mixed form of the same hashes. Null and blank texts have fingerprint zero. With ``sets`` there is also ``size``, the
-    number of distinct shingles.
+    mixed form of the same hashes. Null and blank texts have fingerprint zero. With ``sets`` a repeated shingle votes
+    once, and there are also ``size``, the number of distinct shingles, and ``prefix``: of texts with up to ``short`` of them, the
+    smallest hashes, so many that two texts of a similarity of ``least`` share one.
     """
     names = [f"f{k}" for k in range(n_words)]
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            cols, size = {n: [] for n in names}, []
+            cols, size, prefix = {n: [] for n in names}, [], []
             for t in f["__text"]:
                 h = shingle_hashes(words_of(t), width)
                 if sets:
-                    size.append(len(np.unique(h)))
+                    h = np.unique(h)
+                    size.append(len(h))
+                    some = len(h) - math.ceil(least * len(h) - 1e-9) + 1 if 0 < len(h) <= short else 0
+                    prefix.append(h[:some].view(np.int64))
                 for k, n in enumerate(names):
                     cols[n].append(majority_bits(h if k == 0 else _remix(h, k)))
             out = f[list(carry)].copy()
             for n in names:
                 out[n] = np.array(cols[n], dtype=np.uint64).view(np.int64)
             if sets:
-                out["size"] = size
+                out["size"], out["prefix"] = size, prefix
             yield out
 
     given = docs.select(*carry, F.col("text").alias("__text"))
-    schema = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry] + [f"{n} long" for n in names] + ["size int"] * sets)
+    schema = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry] + [f"{n} long" for n in names] + ["size int", "prefix array<long>"] * sets)
     return given.mapInPandas(run, schema)
 
 
@@ -347,11 +353,12 @@ def similar_links(docs: DataFrame, groups: DataFrame, width: int, least: float)
     return dealt.repartition(n_parts, "component", "lo", "hi").mapInPandas(compare, "src long, dst long")
 
 
-def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, radius: int = 30, n_words: int = 2) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, radius: int = 34, n_words: int = 2) -> DataFrame:
     """Keep one row of each group of near-duplicate texts, with all columns of ``docs``.
 
-    Candidates are all pairs whose ``n_words`` x 64-bit fingerprints over ``width``-word shingles differ in
-    at most ``radius`` bits. Fingerprints only form groups of texts that candidates connect; within a group all
+    Candidates are all pairs whose ``n_words`` x 64-bit fingerprints over distinct ``width``-word shingles differ in
+    at most ``radius`` bits, and, where one text has ``SHORT`` shingles or fewer, all pairs that share one of their smallest
+    shingle hashes, which no pair of a similarity of ``least`` fails to do. Candidates only form groups of texts that candidates connect; within a group all
     pairs are compared by their shingle sets, and those with a similarity of ``least`` or more are linked. So no
     pair that fails the check stands for another. Of each
     component the row with the smallest id stays. Texts that are equal fall
@@ -360,14 +367,17 @@ def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, ra
     cols = docs.columns
     names = [f"f{k}" for k in range(n_words)]
     keyed = docs.withColumn("node", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id"), sets=True), "prints")
+    prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id"), sets=True, short=SHORT / least, least=least), "prints")
     pop = sum((F.bit_count(n) for n in names), F.lit(0)).cast("int")
-    texts = prints.groupBy("node").agg(*[F.first(n).alias(n) for n in (*names, "size")], F.min("doc_id").alias("least")).withColumn("pop", pop)
+    texts = prints.groupBy("node").agg(*[F.first(n).alias(n) for n in (*names, "size", "prefix")], F.min("doc_id").alias("least")).withColumn("pop", pop)
     texts = materialize(texts, "texts")
     # Texts with one and the same fingerprint are one row in the tiles and join its group.
     lead = texts.groupBy(*names, "pop").agg(F.min("node").alias("node"))
     equal = texts.alias("t").join(lead.alias("l"), names).where("t.node <> l.node").select(F.col("t.node").alias("src"), F.col("l.node").alias("dst"))
-    reached = connected_components(materialize(near_links(lead, radius, n_words).union(equal), "links"))
+    starts = texts.select("node", F.explode("prefix").alias("gram"))
+    first = starts.groupBy("gram").agg(F.min("node").alias("dst"), F.count("*").alias("n")).where("n > 1")
+    shared = starts.join(first, "gram").where("node <> dst").select(F.col("node").alias("src"), "dst").distinct()
+    reached = connected_components(materialize(near_links(lead, radius, n_words).union(equal).union(shared), "links"))
     groups = reached.union(reached.select(F.col("component").alias("node"), "component")).distinct()
     labels = connected_components(similar_links(keyed, groups.join(texts.select("node", "size"), "node"), width, least))
     order = F.struct(F.col("least").isNull().alias("no_id"), F.col("least"), F.col("node"))

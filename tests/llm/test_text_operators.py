@@ -146,6 +146,20 @@ def test_near_duplicates_inside_a_family_of_templates(spark):
     assert sorted(r.doc_id for r in simhash.drop_near_duplicates(docs_of(spark, texts)).collect()) == want
 
 
+def test_near_duplicates_of_short_and_repeating_texts(spark):
+    """Pairs at the very limit of similarity, and texts of equal shingles that repeat a line differently often."""
+    texts = []
+    for i in range(300):
+        w = [f"s{i}x{j}" for j in range(9)]
+        texts += [" ".join(w), " ".join(w[:-1])]
+    for i in range(30):
+        line, rest = [f"l{i}x{j}" for j in range(12)], [f"r{i}x{j}" for j in range(100)]
+        texts += [" ".join(line * 2 + rest), " ".join(line * 40 + rest)]
+    want = brute_near_duplicates(texts)
+    assert want == list(range(0, 660, 2))
+    assert sorted(r.doc_id for r in simhash.drop_near_duplicates(docs_of(spark, texts)).collect()) == want
+
+
 def test_exact_dedup_against_a_dictionary(spark):
     rnd = random.Random(6)
     texts = [rnd.choice(["hot"] * 5 + [f"t{i}" for i in range(40)]) for _ in range(400)] + ["", None]
