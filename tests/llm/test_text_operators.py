@@ -284,6 +284,30 @@ def test_substring_passages(spark):
     assert cut[3] == texts[3] and " ".join(passage) not in cut[9] and cut[5] == texts[5]
 
 
+def uncovered_runs(texts, rows, n=50):
+    """Documents and places of runs of ``n`` words that another document has too and that no row covers."""
+    holders = collections.defaultdict(set)
+    words = [t.lower().split() for t in texts]
+    for i, w in enumerate(words):
+        for k in range(len(w) - n + 1):
+            holders[tuple(w[k : k + n])].add(i)
+    spans = collections.defaultdict(list)
+    for r in rows:
+        spans[r.doc_id].append((r.begin, r.end))
+    return [(i, k) for i, w in enumerate(words) for k in range(len(w) - n + 1) if len(holders[tuple(w[k : k + n])]) > 1 and not any(b <= k and k + n <= e for b, e in spans[i])]
+
+
+def test_passage_whose_pieces_other_documents_hold(spark):
+    rnd = random.Random(31)
+    p = [f"p{j}" for j in range(60)]
+    middle = [" ".join([prose(rnd, 40, 3000), *p, prose(rnd, 40, 3000)]) for _ in range(4)]
+    piece = [" ".join([prose(rnd, 40, 3000), *x, prose(rnd, 40, 3000)]) for x in (p[:34], p[27:])]
+    texts = piece + middle + piece[::-1]
+    texts[6:] = [" ".join([prose(rnd, 30, 3000), *x, prose(rnd, 30, 3000)]) for x in (p[:34], p[27:])]
+    rows = substring_dedup.repeated_passages(docs_of(spark, texts)).collect()
+    assert {r.doc_id for r in rows} == {2, 3, 4, 5} and uncovered_runs(texts, rows) == []
+
+
 def test_chains_against_all_orders():
     rnd = random.Random(15)
     for _ in range(30):
