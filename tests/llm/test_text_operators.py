@@ -308,6 +308,18 @@ def test_passage_whose_pieces_other_documents_hold(spark):
     assert {r.doc_id for r in rows} == {2, 3, 4, 5} and uncovered_runs(texts, rows) == []
 
 
+def test_repeated_lines_and_second_copies(spark):
+    rnd = random.Random(32)
+    texts = []
+    for n in (2, 3, 7, 13, 16, 20):
+        line = [f"k{n}x{j}" for j in range(n)] * 30
+        texts += [" ".join([prose(rnd, 40, 3000), *line, prose(rnd, 40, 3000)]) for _ in range(2)]
+    twice = prose(rnd, 70, 3000)
+    texts += [" ".join([prose(rnd, 30, 3000), twice, prose(rnd, 90, 3000), twice]), prose(rnd, 50, 3000) + " " + twice]
+    rows = substring_dedup.repeated_passages(docs_of(spark, texts)).collect()
+    assert {r.doc_id for r in rows} == set(range(14)) and uncovered_runs(texts, rows) == []
+
+
 def test_chains_against_all_orders():
     rnd = random.Random(15)
     for _ in range(30):
