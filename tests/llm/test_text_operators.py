@@ -320,6 +320,52 @@ def test_repeated_lines_and_second_copies(spark):
     assert {r.doc_id for r in rows} == set(range(14)) and uncovered_runs(texts, rows) == []
 
 
+def test_fuzzy_passages_are_found(spark):
+    """Passages of 70 words of which every copy has its own five changes, in families of two to twelve: recall over copies."""
+    rnd = random.Random(33)
+    texts, planted = [], []
+    for f in range(40):
+        base = [f"f{f}x{j}" for j in range(70)]
+        for _ in range(2 + f % 11):
+            copy = list(base)
+            for k in sorted(rnd.sample(range(5, 65), 5), reverse=True):
+                copy[k : k + 1] = rnd.choice([[f"c{rnd.random()}"], [], [copy[k], f"c{rnd.random()}"]])
+            before = prose(rnd, rnd.randint(10, 60), 3000).split()
+            planted.append((len(texts), len(before), len(before) + len(copy)))
+            texts.append(" ".join([*before, *copy, prose(rnd, 40, 3000)]))
+    rows = collections.defaultdict(list)
+    for r in substring_dedup.repeated_passages(docs_of(spark, texts)).collect():
+        rows[r.doc_id].append((r.begin, r.end))
+    hit = [max((min(e, y) - max(b, x) for b, e in rows[i]), default=0) >= 0.8 * (y - x) for i, x, y in planted]
+    assert sum(hit) >= 0.9 * len(hit)
+
+
+def test_hot_passage_stays_linear_and_copies_are_members(spark):
+    rnd = random.Random(34)
+    hot, text = prose(rnd, 60, 3000), prose(rnd, 80, 3000)
+    texts = [prose(rnd, 20, 3000) + " " + hot + " " + prose(rnd, 20, 3000) for _ in range(300)] + [text] * 50
+    rows = substring_dedup.repeated_passages(docs_of(spark, texts)).collect()
+    assert len(rows) <= 4 * len(texts) and {r.doc_id for r in rows} == set(range(350)) and uncovered_runs(texts, rows) == []
+    assert {(r.begin, r.end, r.other_id) for r in rows if r.doc_id > 300} == {(0, 80, 300)}
+
+
+def test_chains_score_best_against_brute_force():
+    rnd = random.Random(35)
+
+    def score(chain, k=substring_dedup.K, gap=substring_dedup.GAP_COST):
+        total = k
+        for (a, x), (b, y) in itertools.pairwise(chain):
+            step = min(b - a, y - x, k)
+            total += step - gap * (b - a + y - x - 2 * step)
+        return total
+
+    for _ in range(40):
+        m = sorted({(7 * rnd.randrange(9), 7 * rnd.randrange(9)) for _ in range(8)})
+        every = [c for n in range(1, 9) for c in itertools.combinations(m, n) if all(a < b and x < y for (a, x), (b, y) in itertools.pairwise(c))]
+        best = substring_dedup.chains(np.array([a for a, _ in m]), np.array([b for _, b in m]))[0]
+        assert score(best) == pytest.approx(max(map(score, every)))
+
+
 def test_chains_against_all_orders():
     rnd = random.Random(15)
     for _ in range(30):
