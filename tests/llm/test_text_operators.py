@@ -396,15 +396,56 @@ def test_pitman_yor(spark):
 
 
 def test_pitman_yor_probabilities_sum_to_one(spark):
-    """Over all known words, and one unknown, after a given context."""
-    texts = ["a b a b c", "a a c b"] * 20
-    words = ["a", "b", "c"]
-    df = docs_of(spark, texts + [f"{w}" for w in [*words, "unknown", ""]])
-    rows = {r.doc_id: r.score for r in pitman_yor.score_texts(df, F.col("doc_id") < 40).collect()}
-    ask = docs_of(spark, texts + ["a a", "a b", "a c", "a zzz", "a"])
-    two = {r.doc_id: r.score for r in pitman_yor.score_texts(ask, F.col("doc_id") < 40).collect()}
-    assert sum(10 ** rows[40 + i] for i in range(5)) <= 1.01
-    assert all(s < 0 for s in two.values())
+    """Over all texts of up to four words, known or not, after learning from texts of one and two words."""
+    learned = ["a", "a b", "c", "b c", "a", ""] * 20
+    asked = [" ".join(p) for n in range(5) for p in itertools.product(["a", "b", "c", "unknown"], repeat=n)]
+    rows = pitman_yor.score_texts(docs_of(spark, learned + asked), F.col("doc_id") < len(learned)).where(F.col("doc_id") >= len(learned)).collect()
+    assert len(rows) == len(asked) and 0.98 < sum(10**r.score for r in rows) < 1 + 1e-6
+
+
+def brute_bigram_perplexity(train, held):
+    """Interpolated word bigram: every pair seen takes 0.75 off for the unigram, whose counts are of distinct contexts."""
+    pair, ctx, left, after = collections.Counter(), collections.Counter(), collections.Counter(), collections.Counter()
+    for t in train:
+        w = ["", *t.lower().split(), ""]
+        for a, b in itertools.pairwise(w):
+            pair[a, b] += 1
+            ctx[a] += 1
+    for a, b in pair:
+        left[b] += 1
+        after[a] += 1
+    total, v, logs, n = sum(left.values()), len(left), 0.0, 0
+    for t in held:
+        w = ["", *t.lower().split(), ""]
+        for a, b in itertools.pairwise(w):
+            uni = (max(left[b] - 0.75, 0) + 0.75 * v / (v + 1)) / total
+            p = (max(pair[a, b] - 0.75, 0) + 0.75 * after[a] * uni) / ctx[a] if ctx[a] else uni
+            logs, n = logs + math.log10(p), n + 1
+    return 10 ** (-logs / n)
+
+
+def test_pitman_yor_matches_an_interpolated_bigram(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = docs.select("doc_id", "text", pitman_yor.held_out().alias("h")).collect()
+    brute = brute_bigram_perplexity([r.text or "" for r in rows if not r.h], [r.text or "" for r in rows if r.h])
+    got = pitman_yor.op5_lm(spark, "/root/testdata/sf0.01").where("held_out").agg(F.sum("score").alias("s"), F.sum("n_tokens").alias("n")).first()
+    assert 10 ** (-got.s / got.n) < min(1.01 * brute, 1280)
+
+
+def test_pitman_yor_on_counts_without_choice(spark):
+    """Pairs seen once each have one table, so the score is a closed form up to the parent's tables, here one a word too."""
+    texts = ["a b", "c d", "e f"]
+    rows = [r.score for r in pitman_yor.score_texts(docs_of(spark, [*texts, "a b"]), F.col("doc_id") < 3).orderBy("doc_id").collect()]
+    assert rows[0] == rows[3] and rows[0] == pytest.approx(rows[1])
+
+
+def test_pitman_yor_splits_contexts_and_buckets_alike(spark):
+    """Many small chunks and split contexts change nothing but the draws."""
+    rnd = random.Random(41)
+    texts = [" ".join(rnd.choice(["the", f"w{rnd.randrange(60)}"]) for _ in range(200)) for _ in range(120)]
+    df = docs_of(spark, texts)
+    runs = [sum(r.score for r in pitman_yor.score_texts(df, F.col("doc_id") % 10 != 0, chunk_bytes=b).collect()) for b in (3_000, 8_000_000)]
+    assert runs[0] == pytest.approx(runs[1], rel=0.01)
 
 
 def test_seating_follows_the_exact_law():
@@ -412,6 +453,12 @@ def test_seating_follows_the_exact_law():
     c = np.full(40_000, 2)
     t = pitman_yor.seat(c, np.full(40_000, 0.5), 0.5, pitman_yor.log_stirling(0.5), rng)
     assert abs((t == 2).mean() - 0.5 / (0.5 + 0.5)) < 0.02
+    d, a = 0.4, 1.5
+    for n in (5, 40):
+        s = pitman_yor.log_stirling(d)
+        w = np.exp(np.log(a) * np.arange(1, n + 1) + s[n, 1 : n + 1])
+        mean = (w * np.arange(1, n + 1)).sum() / w.sum()
+        assert abs(pitman_yor.seat(np.full(20_000, n), np.full(20_000, a), d, s, rng).mean() - mean) < 0.05 * mean
     big = pitman_yor.seat(np.full(2000, 1000), np.full(2000, 5.0), 0.1, pitman_yor.log_stirling(0.1), rng)
     assert big.min() >= 1 and big.max() < 200
 
