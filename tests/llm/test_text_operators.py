@@ -52,6 +52,7 @@ def test_every_operator_takes_awkward_and_empty_tables(spark, awkward):
         assert shape(sharding.histogram_shards(df)) == n
         mix, rows = mixing.settle(df)
         assert shape(mix.decide(rows)) == n
+        assert mixing.mixed_rows(df).select("row.*").columns == df.columns
         assert shape(pitman_yor.score_texts(df, ~pitman_yor.held_out())) == n
         assert packing.pack_documents(df).select("doc_id", "piece").count() >= n
         assert substring_dedup.repeated_passages(df).where("doc_id not in (6, 7)").count() == 0
@@ -222,31 +223,72 @@ def test_fast_encoder_agrees_on_code_points():
         assert list(e(s)) == e.slow.encode(s, add_special_tokens=False).ids
 
 
-def test_water_fill_and_splitting_tree():
-    assert mixing.water_fill([100, 100, 100], [3, 1, 2], 450) == [200, pytest.approx(83.333333), pytest.approx(166.666667)]
-    assert sum(mixing.water_fill([10, 1000], [3, 1], 1515)) == pytest.approx(1515)
+def water_fill(sizes, weights, total, most=2.0):
+    """Targets by weight, the excess of full sources shared again, one after another."""
+    target, open_ = dict.fromkeys(sizes, 0.0), {k for k, v in sizes.items() if v > 0}
+    left = total
+    while open_:
+        level = left / sum(weights[k] for k in open_)
+        over = [k for k in open_ if level * weights[k] > most * sizes[k]]
+        for k in over or open_:
+            target[k] = most * sizes[k] if over else level * weights[k]
+        if not over:
+            break
+        left -= sum(target[k] for k in over)
+        open_ -= set(over)
+    return target
+
+
+def test_splitting_tree_follows_the_hypergeometric_law():
     q = np.array([5, 0, 17, 40])
-    out = mixing.split_quotas(q, 7, 1)
+    out = mixing.split_tree(q, 7, [1])
     assert (out.sum(axis=0) == q).all() and out.sum(axis=1).max() - out.sum(axis=1).min() <= 3
+    sums = np.array([30, 2, 0, 10, 20])
+    out = mixing.split_tree(q, 5, [2], sums)
+    assert (out.sum(axis=0) == q).all() and (out.sum(axis=1) == sums).all()
+    first = np.array([mixing.split_tree(q, 4, [k])[0] for k in range(3000)])
+    n, total = q.sum() // 4, q.sum()
+    assert np.allclose(first.mean(axis=0), q * n / total, atol=0.15)
+    assert np.allclose(first.var(axis=0), n * q / total * (1 - q / total) * (total - n) / (total - 1), rtol=0.15)
 
 
-def test_mixing_meets_targets_and_repeats(spark):
+def test_mixing_meets_targets_through_the_shards(spark):
     rnd = random.Random(12)
-    texts = [prose(rnd, rnd.randint(1, 60)) for _ in range(600)]
-    src = [rnd.choice(["a", "a", "a", "b", "c", None]) for _ in texts]
+    texts = [prose(rnd, rnd.randint(1, 60)) for _ in range(900)]
+    src = [rnd.choice(["a", "a", "a", "b", "c", None, "é", "\x00null"]) for _ in texts]
+    names = [*sorted({s for s in src if s is not None}, key=lambda s: s.encode()), None]
+    sizes = {s: sum(len(t.split()) for t, x in zip(texts, src, strict=True) if x == s) for s in names}
+    want = water_fill(sizes, {s: (3, 1, 2)[k % 3] for k, s in enumerate(names)}, 1.5 * sum(sizes.values()))
     runs = []
     for _ in range(2):
         mix, rows = mixing.settle(docs_of(spark, texts, sources=src))
-        runs.append(sorted((r["doc_id"], r["size"] * r["__copies"], r["__target"]) for r in mix.decide(rows).collect()))
+        runs.append(sorted((r["doc_id"], r["size"], r["source_size"], r["target"], r["shards"]) for r in mix.decide(rows).collect()))
     assert runs[0] == runs[1]
-    taken, target = collections.Counter(), {}
-    for i, n, t in runs[0]:
-        assert n <= 2 * len(texts[i].split())
-        taken[src[i]] += n
-        target[src[i]] = t
-    assert all(abs(taken[s] - t) <= max(3, 0.01 * t) for s, t in target.items())
-    rows = mixing.mixed_rows(docs_of(spark, texts, sources=src)).groupBy("doc_id").count().collect()
-    assert {r.doc_id: r["count"] * len(texts[r.doc_id].split()) for r in rows} == {i: n for i, n, _ in runs[0] if n}
+    taken, shards = collections.Counter(), collections.defaultdict(collections.Counter)
+    for i, n, of, t, into in runs[0]:
+        assert n == len(texts[i].split()) and of == sizes[src[i]] and t == pytest.approx(want[src[i]]) and len(into) <= 2
+        taken[src[i]] += n * len(into)
+        for k in into:
+            shards[k][src[i]] += n
+    assert all(abs(taken[s] - t) <= max(3, 0.01 * t) for s, t in want.items()) and len(shards) == 16
+    rows = mixing.mixed_rows(docs_of(spark, texts, sources=src)).select("row.doc_id", "shard").collect()
+    assert collections.Counter((r.doc_id, r.shard) for r in rows) == collections.Counter((r[0], k) for r in runs[0] for k in r[4])
+
+
+def test_mixing_takes_any_number_of_sources(spark):
+    rnd = random.Random(43)
+    texts = [prose(rnd, rnd.randint(20, 40)) for _ in range(6000)]
+    mix, rows = mixing.settle(docs_of(spark, texts, sources=[f"host{i % 2500}" for i in range(6000)]))
+    per = mix.decide(rows).groupBy("name").agg(F.sum(F.col("size") * F.size("shards")).alias("taken"), F.first("target").alias("target"), F.max("size").alias("most")).collect()
+    assert len(per) == 2500 and all(abs(r.taken - r.target) <= r.most for r in per)
+
+
+def test_shards_are_written_whole(spark, tmp_path):
+    rnd = random.Random(44)
+    df = docs_of(spark, [prose(rnd, 30) for _ in range(200)], sources=[rnd.choice("ab") for _ in range(200)]).withColumn("shard", F.lit("x"))
+    mixing.write_shards(df, str(tmp_path / "mix"), n_shards=4)
+    back = spark.read.parquet(str(tmp_path / "mix"))
+    assert back.groupBy("shard").count().count() == 4 and back.where("shard_of_row = 'x'").count() == mixing.mixed_rows(df, n_shards=4).count()
 
 
 def test_sharding_equal_bytes_gapless_groups_whole(spark):
