@@ -30,15 +30,16 @@ def default_tokenizer() -> str:
 class Encoder:
     """Ids of a byte-level BPE file, as the ``tokenizers`` library gives them without special tokens.
 
-    Where the file's ids follow its merge order, texts of common code points go through
-    ``tiktoken`` on the same vocabulary, which gives the same ids some five times as fast.
+    Where the file's ids follow its merge order, texts of common code points that hold none of the file's added tokens go through
+    ``tiktoken`` on the same vocabulary, which gives the same ids some five times as fast; all others go to the library itself.
     """
 
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
         self.slow = Tokenizer.from_file(path)
-        self.slow.encode_special_tokens = True
+        added = [t.content for t in self.slow.get_added_tokens_decoder().values()]
+        self.added = re.compile("|".join(map(re.escape, added))) if added else None
         self.fast = self._ranked(path)
 
     @staticmethod
@@ -62,7 +63,7 @@ class Encoder:
         return tiktoken.Encoding("ranked", pat_str=pattern, mergeable_ranks=table_, special_tokens={})
 
     def __call__(self, text: str) -> np.ndarray:
-        if self.fast is not None and _PLAIN.fullmatch(text):
+        if self.fast is not None and _PLAIN.fullmatch(text) and not (self.added and self.added.search(text)):
             return np.array(self.fast.encode_ordinary(text), dtype=np.uint32)
         return np.array(self.slow.encode(text, add_special_tokens=False).ids, dtype=np.uint32)
 
@@ -169,7 +170,7 @@ def slot_ranges(bins: list[tuple[int, list[int]]]) -> list[tuple[int, int, int,
     return out
 
 
-def pack(pieces: DataFrame, room: int = 2048, per_group: int = 200_000) -> DataFrame:
+def pack(pieces: DataFrame, room: int = 2048, per_group: int = 10_000) -> DataFrame:
     """Place every row of ``pieces(.., length)``: adds ``sequence_id`` and ``offset``.
 
     The driver sees one count for each length (at most ``room`` rows) and plans bins on the
@@ -180,10 +181,9 @@ def pack(pieces: DataFrame, room: int = 2048, per_group: int = 200_000) -> DataF
     counts = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
     ranges = slot_ranges(minimum_slack_bins(counts, room))
     groups = {v: max(1, -(-n // per_group)) for v, n in counts.items()}
-    most = max(groups.values(), default=1)
     n_groups = F.broadcast(spark.createDataFrame(list(groups.items()), "length long, groups int"))
     placed = pieces.join(n_groups, "length").withColumn(
-        "grp", F.pmod(F.xxhash64(*[c for c in pieces.columns if c != "length"]), F.greatest("groups", F.lit(min(most, 64)))).cast("int")
+        "grp", F.pmod(F.xxhash64(*[c for c in pieces.columns if c != "length"]), "groups").cast("int")
     ).drop("groups")
     sizes = placed.groupBy("length", "grp").agg(F.count("*").alias("n"))
     before = Window.partitionBy("length").orderBy("grp").rowsBetween(Window.unboundedPreceding, -1)
