@@ -15,8 +15,8 @@ from conflate.plans.materialize import materialize
 
 LEAF = 64
 SHARD_ROWS = 16_384
-QUERY_BLOCK = 16_384
-_SLACK = 1e-9
+QUERY_BLOCK = 65_536
+_SLACK = 1e-12
 
 
 @dataclass
@@ -36,9 +36,11 @@ class CoverTree:
     radius: np.ndarray
     norm: np.ndarray  # of the centre
     children: list[list[int]]
+    whole: np.ndarray  # integers, in tree order
 
     @classmethod
-    def build(cls, points: np.ndarray, leaf: int = LEAF) -> CoverTree:
+    def build(cls, whole: np.ndarray, leaf: int = LEAF) -> CoverTree:
+        points = whole.astype(np.float64)
         order = np.arange(len(points))
         centre, los, his, radius, children = [], [], [], [], []
 
@@ -81,7 +83,7 @@ class CoverTree:
                 start = end
         c = np.array(centre, dtype=np.int64)
         norm = np.sqrt((points[c] ** 2).sum(axis=1)) if len(c) else np.zeros(0)
-        return cls(points[order], order, points[c] if len(c) else points, np.array(los), np.array(his), np.array(radius), norm, children)
+        return cls(points[order], order, points[c] if len(c) else points, np.array(los), np.array(his), np.array(radius), norm, children, whole[order])
 
 
 class TopK:
@@ -103,7 +105,19 @@ class TopK:
             best = np.lexsort((i, -s.astype(object) if s.min() == np.iinfo(np.int64).min else -s))[: self.k]
             self.score[lo + q], self.found[lo + q] = s[best], i[best]
             if self.found[lo + q, -1] != np.iinfo(np.int64).max:
-                self.worst[lo + q] = s[best[-1]]
+                self.worst[lo + q] = np.nextafter(float(s[best[-1]]), -np.inf)
+
+
+def inner_products(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Exact inner products of integer rows: in 64 bits, or where those do not do in Python's integers, held to what a long can hold."""
+    if _reach(a, b) < 2**62:
+        return a @ b.T
+    top = np.iinfo(np.int64)
+    return np.clip(a.astype(object) @ b.T.astype(object), top.min + 1, top.max).astype(np.int64)
+
+
+def _reach(a: np.ndarray, b: np.ndarray) -> float:
+    return float(np.abs(a.astype(float)).max(initial=0)) * float(np.abs(b.astype(float)).max(initial=0)) * a.shape[1]
 
 
 def search(queries: CoverTree, data: CoverTree, data_ids: list[np.ndarray], top: TopK) -> int:
@@ -114,7 +128,7 @@ def search(queries: CoverTree, data: CoverTree, data_ids: list[np.ndarray], top:
     """
     if not len(queries.lo) or not len(data.lo):
         return 0
-    compared = 0
+    compared, small = 0, _reach(queries.whole, data.whole) < 2**53  # sums are exact in floating point
     stack = [(0, 0, np.inf)]
     while stack:
         q, d, bound = stack.pop()
@@ -125,7 +139,7 @@ def search(queries: CoverTree, data: CoverTree, data_ids: list[np.ndarray], top:
         if q_leaf and d_leaf:
             compared += 1
             a, b = data.lo[d], data.hi[d]
-            scores = np.rint(queries.points[lo:hi] @ data.points[a:b].T).astype(np.int64)
+            scores = np.rint(queries.points[lo:hi] @ data.points[a:b].T).astype(np.int64) if small else inner_products(queries.whole[lo:hi], data.whole[a:b])
             ids = data_ids[d]
             top.offer(lo, hi, np.repeat(scores, ids[1], axis=1) if ids[1] is not None else scores, ids[0])
             continue
@@ -133,10 +147,8 @@ def search(queries: CoverTree, data: CoverTree, data_ids: list[np.ndarray], top:
         qs = np.array(queries.children[q] if split_q else [q])
         ds = np.array([d] if split_q else data.children[d])
         dot = queries.centre[qs] @ data.centre[ds].T
-        bounds = (
-            dot + queries.norm[qs][:, None] * data.radius[ds] + queries.radius[qs][:, None] * data.norm[ds] + queries.radius[qs][:, None] * data.radius[ds]
-        ).ravel()
-        bounds += _SLACK * np.abs(bounds) + 1e-6
+        qn, qr, dn, dr = queries.norm[qs][:, None], queries.radius[qs][:, None], data.norm[ds], data.radius[ds]
+        bounds = (dot + qn * dr + qr * dn + qr * dr + _SLACK * (qn + qr) * (dn + dr) + 1e-6).ravel()
         for x in np.argsort(bounds).tolist():  # the most promising pair is taken next
             stack.append((int(qs[x // len(ds)]), int(ds[x % len(ds)]), float(bounds[x])))
     return compared
@@ -159,10 +171,7 @@ def integer_vectors(rows: DataFrame, id_col: str = "vec_id", col: str = "embeddi
 
 
 def _matrix(series: pd.Series) -> np.ndarray:
-    m = np.stack(list(series)).astype(np.int64)
-    if len(m) and float(np.abs(m).max()) ** 2 * m.shape[1] >= 2**53:
-        raise ValueError("components too large for exact sums")
-    return m
+    return np.stack(list(series)).astype(np.int64)
 
 
 def top_k(rows: DataFrame, is_query: Column, k: int = 10, block: int = QUERY_BLOCK, shard: int = SHARD_ROWS) -> DataFrame:
@@ -171,8 +180,9 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 10, block: int = QUERY_BLO
     Queries are taken in blocks of at most about ``block`` rows, a bounded broadcast; the data is never
     shuffled: each task grows a cover tree over every ``shard`` rows it reads and searches it together
     with the block's own tree, carrying each query's worst kept score from tree to tree. Only the
-    tasks' best k meet in a shuffle. A query's own id never answers it; vectors that are null, of another
-    length than most, or with null or non-finite components take no part. An empty table gives no rows.
+    tasks' best k meet in a shuffle. Vectors are compared with those of their own length. A query's own id never answers it; of query rows
+    that repeat an id the one of the smallest vector asks. Vectors that are null or empty, or hold null or non-finite components, take no
+    part. Scores that a long cannot hold are held to its range. An empty table gives no rows.
     """
     spark = rows.sparkSession
     vectors = materialize(integer_vectors(rows).withColumn("q", is_query), "vectors")
@@ -182,14 +192,14 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 10, block: int = QUERY_BLO
     found = None
     for b in range(n_blocks):
         part = queries.where(F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)) == b) if n_blocks > 1 else queries
-        got = part.select("vec_id", "v").toPandas().drop_duplicates(subset=["vec_id"]).sort_values("vec_id")
+        got = part.groupBy("vec_id").agg(F.min("v").alias("v")).toPandas().sort_values("vec_id")
         by_dim = {d: g for d, g in got.groupby(got["v"].map(len))} if len(got) else {}
         sent = spark.sparkContext.broadcast({d: (g["vec_id"].to_numpy(), _matrix(g["v"])) for d, g in by_dim.items() if d})
 
         def run(frames: Iterator[pd.DataFrame], sent=sent) -> Iterator[pd.DataFrame]:
             state = {}
             for d, (ids, m) in sent.value.items():
-                tree = CoverTree.build(m.astype(np.float64), leaf=16)
+                tree = CoverTree.build(m, leaf=16)
                 state[d] = (tree, TopK(ids[tree.order], k))
 
             def flush(held: list[pd.DataFrame]) -> None:
@@ -197,7 +207,7 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 10, block: int = QUERY_BLO
                 for d, g in f.groupby(f["v"].map(len)):
                     if d in state:
                         v, ids = _distinct(_matrix(g["v"]), g["vec_id"].to_numpy(), k)
-                        tree = CoverTree.build(v.astype(np.float64))
+                        tree = CoverTree.build(v)
                         mine = [ids[o] for o in tree.order]
                         of = [(np.concatenate(mine[a:b]), np.array([len(x) for x in mine[a:b]])) if not c else (None, None) for a, b, c in zip(tree.lo, tree.hi, tree.children, strict=True)]
                         search(state[d][0], tree, of, state[d][1])
