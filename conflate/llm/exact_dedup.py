@@ -106,16 +106,16 @@ def drop_exact_duplicates(docs: DataFrame, k: int = 256) -> DataFrame:
     Rows of frequent digests that are not the winner go on the map side; what is
     left takes one ordinary shuffle by digest, in which the largest ``doc_id`` stays.
     """
-    cols = docs.columns
     key = F.unhex(F.sha2(F.coalesce(F.col("text"), F.lit("")), 256))
-    digests = materialize(docs.select(F.col("doc_id").cast("long").alias("doc_id"), key.alias("digest"), F.lit(0).cast("long").alias("uid")), "digests")
-    winners = F.broadcast(_winners(digests, k, 8).select(F.col("digest").alias("__digest"), F.col("w_doc").alias("__keep")))
-    left = (
-        docs.withColumn("__digest", key).join(winners, "__digest", "left")
-        .where("__keep is null or doc_id = __keep")
-    )
-    w = Window.partitionBy("__digest").orderBy(F.col("doc_id").desc_nulls_last())
-    return left.withColumn("__rank", F.row_number().over(w)).where("__rank = 1").select(*cols)
+    rows = docs.select(F.struct(*docs.columns).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), key.alias("digest"))
+    digests = materialize(rows.select("doc_id", "digest", F.lit(0).cast("long").alias("uid")), "digests")
+    winners = _winners(digests, k, 8).select("digest", F.col("w_doc").alias("keep"), F.lit(True).alias("found"))
+    left = rows.join(F.broadcast(winners), "digest", "left").where("found is null or doc_id <=> keep")
+    w = Window.partitionBy("digest").orderBy(F.col("doc_id").desc_nulls_last())
+    light = left.where("found is null or keep is not null").withColumn("rank", F.row_number().over(w)).where("rank = 1").select("row.*")
+    # A frequent text that has null ids only is met by partial aggregation, as it has no winner by id.
+    nameless = left.where("found and keep is null").groupBy("digest").agg(F.first("row").alias("row")).select("row.*")
+    return light.union(nameless)
 
 
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
