@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from conflate.llm.text import table
 
 SAMPLE_PER_CLASS = 1200
+SAMPLE_BYTES = 1 << 20  # of a text that is learned from, at most; every text of any length is scored whole
 WIDTH = 6  # bytes under a filter
 CHUNK, STEP = 1024, 960  # chunks overlap by 64 bytes
 
@@ -127,7 +128,8 @@ def fold(col: str = "doc_id") -> Column:
 def train_quality(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE_PER_CLASS) -> ConvNet:
     """Fit on at most ``per_class`` labelled documents of each class, taken in hash order outside the held-out fold.
 
-    The share of each class among all such labels calibrates the output. Null labels are ignored.
+    Texts over ``SAMPLE_BYTES`` are not learned from, and of rows that repeat an id the first by text is, so at most
+    2 x ``per_class`` texts of that size reach the driver. The share of each class among all such labels calibrates the output. Null labels are ignored.
     """
     known = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & (fold() != 1)).select("doc_id", "quality")
     counts = {r["quality"]: r["count"] for r in known.groupBy("quality").count().collect()}
@@ -137,7 +139,8 @@ def train_quality(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE_PE
         picks = p if picks is None else picks.union(p)
     chosen = picks.collect()
     ids = docs.sparkSession.createDataFrame([(r["doc_id"], r["quality"]) for r in chosen], "doc_id long, quality int").dropDuplicates(["doc_id"])
-    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").collect()
+    sized = docs.select("doc_id", "text").where(F.coalesce(F.octet_length("text"), F.lit(0)) <= SAMPLE_BYTES)
+    rows = sized.join(F.broadcast(ids), "doc_id").groupBy("doc_id", "quality").agg(F.min("text").alias("text")).collect()
     rows = sorted(rows, key=lambda r: (r["doc_id"], r["text"] or ""))
     total = sum(counts.values())
     return fit(
