@@ -63,29 +63,28 @@ def find_splitters(rows: DataFrame, goals: list[int], tolerance: int) -> list[in
     return [done[g] for g in goals]
 
 
-def histogram_shards(docs: DataFrame, n_shards: int = 24, tolerance: float = 0.002, sub: int = 64) -> DataFrame:
+def histogram_shards(docs: DataFrame, n_shards: int = 24, tolerance: float = 0.002, per_slot_group: int = 50_000) -> DataFrame:
     """Assign ``shard`` and a gapless ``slot`` to every row so that shards have near equal bytes.
 
     Returns ``doc_id, size, text_crc32, shard, slot``. Size is the UTF-8 length plus 8; a
     null text is empty. Rows are ordered by a hash of their text, so equal texts share a
-    shard. A text whose copies hold over 1/16 of a shard is placed on its own, on the
-    lightest shard, before the rest is cut (at most 16 x ``n_shards`` such texts); only one that exceeds a
-    whole shard is dealt over several, by a hash of the id. The splitters come from exact byte histograms;
+    shard, always: a group is never split. A text whose copies hold over 1/16 of a shard is placed on its own, on the
+    lightest shard, before the rest is cut (at most 16 x ``n_shards`` such texts); one that exceeds a
+    whole shard makes its shard larger than the others, which share the rest evenly. The splitters come from exact byte histograms;
     the rows then move once. An empty table gives an empty result.
     """
     spark = docs.sparkSession
     rows = materialize(_keyed(docs), "keyed")
-    total = rows.agg(F.sum("size")).first()[0] or 0
+    total, n_rows = rows.agg(F.sum("size"), F.count("*")).first()
+    total, sub = total or 0, max(1, n_rows // (n_shards * per_slot_group))
     share = total / n_shards
     heavy = rows.groupBy("key").agg(F.sum("size").alias("b")).where(F.col("b") > share / 16).collect() if total else []
     loads = [0.0] * n_shards
-    placed: list[tuple[int, int, int, int]] = []
+    placed: list[tuple[int, int]] = []
     for r in sorted(heavy, key=lambda r: (-r["b"], r["key"])):
-        parts = max(1, -(-r["b"] // max(1, int(share))))
-        for i in range(parts):
-            s = min(range(n_shards), key=lambda x: (loads[x], x))
-            loads[s] += r["b"] / parts
-            placed.append((r["key"], i, parts, s))
+        i = min(range(n_shards), key=lambda x: (loads[x], x))
+        loads[i] += r["b"]
+        placed.append((r["key"], i))
     light = rows.join(F.broadcast(spark.createDataFrame([(r["key"],) for r in heavy], "key long")), "key", "left_anti")
     rest = total - sum(loads)
     want = [max(0.0, share - x) for x in loads]
@@ -98,11 +97,8 @@ def histogram_shards(docs: DataFrame, n_shards: int = 24, tolerance: float = 0.0
     at = dict(zip(sorted(set(goals)), cuts, strict=False))
     ends = [at.get(g, 0) for g in goals]
     shard_light = sum((F.when(F.col("key") >= e, 1).otherwise(0) for e in ends), F.lit(0)).cast("int")
-    table_heavy = spark.createDataFrame(placed, "key long, part int, parts int, heavy_shard int")
-    part = F.pmod(F.xxhash64("doc_id", "uid"), F.col("h.parts"))
-    dealt = rows.alias("r").join(F.broadcast(table_heavy.select("key", "parts").distinct()).alias("h"), "key", "left").select(
-        "doc_id", "size", "text_crc32", "key", "uid", F.coalesce(part, F.lit(-1)).cast("int").alias("part"),
-    ).join(F.broadcast(table_heavy.select("key", "part", "heavy_shard")), ["key", "part"], "left").select(
+    heavy_at = F.broadcast(spark.createDataFrame(placed, "key long, heavy_shard int"))
+    dealt = rows.join(heavy_at, "key", "left").select(
         "doc_id", "size", "text_crc32", "uid", F.coalesce("heavy_shard", shard_light).alias("shard"),
         F.pmod(F.xxhash64("doc_id", "uid"), F.lit(sub)).alias("sub"),
     )
@@ -111,7 +107,7 @@ def histogram_shards(docs: DataFrame, n_shards: int = 24, tolerance: float = 0.0
     starts = counts.select("shard", "sub", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
     order = Window.partitionBy("shard", "sub").orderBy("uid")
     return (
-        dealt.join(F.broadcast(starts), ["shard", "sub"])
+        dealt.join(starts, ["shard", "sub"])
         .select("doc_id", "size", "text_crc32", "shard", (F.col("start") + F.row_number().over(order) - 1).alias("slot"))
     )
 
