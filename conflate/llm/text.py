@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import re
-
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -34,10 +32,3 @@ def words_of(text: str | None) -> list[bytes]:
 
 def pack_u32(a: np.ndarray) -> bytes:
     return np.ascontiguousarray(a, dtype="<u4").tobytes()
-
-
-_WORD_RE = re.compile(WORD)
-
-
-def count_words_py(text: str | None) -> int:
-    return len(_WORD_RE.findall(text or ""))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import csv
+import os
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -22,32 +24,14 @@ RULES = [
     ("block", "net", "/fr/"),
 ]
 
-# A small hand-labelled url table: 1 is to be blocked.
-LABELLED = [
-    ("http://casino-win.example.org/en/10", 1), ("https://www.casino-win.example.org/de/77.html", 1),
-    ("http://m.casino-royal.example.net/en/5/", 1), ("https://best-casino.example.org/fr/81", 1),
-    ("http://free-bets.example.org/en/1234#top", 1), ("https://blog.free-bets.example.net/de/88?page=2", 1),
-    ("http://bet-now.example.org/es/7", 1), ("https://live-betting.example.net/en/9031.html", 1),
-    ("http://cheap-pills.example.org/en/22", 1), ("https://www.cheap-pills.example.net/de/904?ref=x", 1),
-    ("http://pills-online.example.org/fr/3/", 1), ("https://buy-pills.example.net/en/66", 1),
-    ("http://xxx-videos.example.org/en/8", 1), ("https://hot-xxx.example.net/de/4410", 1),
-    ("http://adult-chat.example.org/en/17.html", 1), ("https://m.adult-cams.example.net/en/20", 1),
-    ("http://poker-bonus.example.org/en/71", 1), ("https://slots-poker.example.net/de/5", 1),
-    ("http://viagra-shop.example.org/en/2", 1), ("https://payday-loans.example.net/en/33?page=2", 1),
-    ("http://replica-watches.example.org/de/19", 1), ("https://lottery-jackpot.example.net/en/45#top", 1),
-    ("http://news.example.org/en/10", 0), ("https://www.library.example.org/de/77.html", 0),
-    ("http://m.weather.example.net/en/5/", 0), ("https://museum.example.org/fr/81", 0),
-    ("http://thered.example.org/en/1234#top", 0), ("https://blog.tionsh.example.net/de/88?page=2", 0),
-    ("http://ththan.example.org/es/7", 0), ("https://therst.example.net/en/9031.html", 0),
-    ("http://ingand.example.org/en/22", 0), ("https://www.ofthe.example.net/de/904?ref=x", 0),
-    ("http://heandon.example.org/fr/3/", 0), ("https://enthou.example.net/en/66", 0),
-    ("http://school.example.org/en/8", 0), ("https://university.example.net/de/4410", 0),
-    ("http://recipes.example.org/en/17.html", 0), ("https://m.travel.example.net/en/20", 0),
-    ("http://garden.example.org/en/71", 0), ("https://science.example.net/de/5", 0),
-    ("http://history.example.org/en/2", 0), ("https://music.example.net/en/33?page=2", 0),
-    ("http://forum.example.org/de/19", 0), ("https://wiki.example.net/en/45#top", 0),
-    ("http://blog.thertion.example.org/en/512/", 0), ("https://www.thhe.example.net/de/31?utm_source=feed", 0),
-]
+LABELS = os.path.join(os.path.dirname(os.path.abspath(__file__)), "url_labels.csv")
+
+
+@lru_cache(maxsize=4)
+def labelled_urls(path: str = LABELS) -> tuple[tuple[str, int], ...]:
+    """The small labelled url table as (url, 1 if it is to be blocked); it is read on the driver only."""
+    with open(path, encoding="utf-8", newline="") as f:
+        return tuple((r["url"], int(r["blocked"])) for r in csv.DictReader(f))
 
 
 def host_of(url: Column) -> Column:
@@ -104,7 +88,7 @@ def split_url(url: str | None) -> tuple[str, str]:
 
 
 @lru_cache(maxsize=4)
-def train(labelled: tuple = tuple(LABELLED), bits: int = 16, epochs: int = 300, rate: float = 0.5, l2: float = 1e-4) -> tuple[np.ndarray, float]:
+def train(labelled: tuple[tuple[str, int], ...], bits: int = 16, epochs: int = 1000, rate: float = 5.0, l2: float = 1e-4) -> tuple[np.ndarray, float]:
     """Full-batch gradient descent on the labelled table; deterministic."""
     rows = [ngram_slots(*split_url(u), bits=bits) for u, _ in labelled]
     y = np.array([v for _, v in labelled], dtype=float)
@@ -120,15 +104,22 @@ def train(labelled: tuple = tuple(LABELLED), bits: int = 16, epochs: int = 300,
     return w.astype(np.float32), float(b)
 
 
-def judge_urls(pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, labelled: list[tuple[str, int]] = LABELLED) -> DataFrame:
+def probability(model: tuple[np.ndarray, float], host: str, path: str) -> float:
+    """The regression's probability that a url is to be blocked."""
+    w, b = model
+    slots = ngram_slots(host, path)
+    return float(1 / (1 + np.exp(-(w[slots].sum() / np.sqrt(max(1, len(slots))) + b))))
+
+
+def judge_urls(pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, labelled: tuple[tuple[str, int], ...] | None = None) -> DataFrame:
     """Verdict for every row of ``pages(page_id, url)``; map-only.
 
     Returns ``page_id, host, path, rule, verdict, block_probability``. The longest fitting rule
-    decides; without one, the regression does (block at 0.5 or more). A null url, or one
+    decides; without one, the regression does (block at 0.5 or more), fitted on ``labelled`` (url, 1 to block) pairs, by default the table beside this module. A null url, or one
     without ``://``, has an empty host and path and is judged by the model like any other.
     Repeated rows are judged alike; other columns are ignored.
     """
-    w, b = train(tuple(labelled))
+    w, b = train(tuple(labelled) if labelled is not None else labelled_urls())
 
     def prob(frames: Iterator[tuple[pd.Series, pd.Series]]) -> Iterator[pd.Series]:
         for hosts, paths in frames:
@@ -137,8 +128,7 @@ def judge_urls(pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, labe
             for h, p in zip(hosts, paths, strict=True):
                 key = (h, p.translate(_DIGIT_STR))
                 if key not in memo:
-                    s = ngram_slots(h, p)
-                    memo[key] = float(1 / (1 + np.exp(-(w[s].sum() / np.sqrt(max(1, len(s))) + b))))
+                    memo[key] = probability((w, b), h, p)
                 out.append(memo[key])
             yield pd.Series(out, dtype="float64")
 

@@ -60,6 +60,99 @@ def test_every_operator_takes_awkward_and_empty_tables(spark, awkward):
         assert shape(exact_dedup.drop_exact_duplicates(df)) == min(n, 6)
         assert simhash.drop_near_duplicates(df).columns == df.columns
         assert mixing.mixed_rows(df).count() >= 0
+        assert substring_dedup.cut_repeats(df, substring_dedup.repeated_passages(df)).columns == df.columns
+        assert packing.packed_sequences(df).select(F.sum(F.size("doc_ids"))).first()[0] in ((None,) if n == 0 else range(n, 2000))
+
+
+def test_pages_and_vectors_take_awkward_and_empty_tables(spark):
+    pages = spark.createDataFrame([(1, None, "h"), (None, "", "h"), (2, "x" * 50_000, "h"), (2, "http://a.com/", None), (2, "http://a.com/", None)], "page_id long, url string, host string").withColumn("rule", F.lit(1))
+    assert url_filter.judge_urls(pages).count() == 5 and url_filter.judge_urls(pages.where("false")).count() == 0
+    rows = [(None, [1.0, 2.0]), (0, [1.0, 2.0]), (0, [1.0, 2.0]), (0, [3.0]), (1, []), (2, [1.0, 2.0]), (3, [9.0]), (200, [5.0, 5.0]), (4, [1e300, 1.0])]
+    vectors = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("score", F.lit("s")).withColumn("rank", F.lit(1))
+    got = topk.top_k(vectors, F.col("vec_id") % 100 == 0).where("query_id = 200").collect()
+    assert [(r.rank, r.vec_id) for r in got][:2] == [(1, 4), (2, 0)]
+    assert topk.top_k(vectors.where("false"), F.col("vec_id") % 100 == 0).count() == 0
+
+
+def test_topk_of_large_components(spark):
+    rng = np.random.default_rng(6)
+    v = rng.normal(size=(300, 16)) * 1e5
+    v[::50] *= 1e-5
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>")
+    m = np.floor(v * 1024).astype(np.int64)
+    want = []
+    for q in (0, 100, 200):
+        s = (m.astype(object) @ m[q].astype(object)).tolist()
+        want += [(q, k + 1, j, s[j]) for k, j in enumerate(sorted((j for j in range(300) if j != q), key=lambda j: (-s[j], j))[:10])]
+    assert sorted(map(tuple, topk.top_k(df, F.col("vec_id") % 100 == 0).collect())) == want
+
+
+def test_exact_dedup_of_nameless_copies_and_clashing_columns(spark):
+    df = spark.createDataFrame([(None, "hot")] * 40 + [(1, "a"), (None, "a"), (2, "b")], "doc_id long, text string")
+    for c in ("row", "digest", "keep", "found", "rank", "__digest", "__rank", "__keep"):
+        df = df.withColumn(c, F.lit(c))
+    kept = exact_dedup.drop_exact_duplicates(df)
+    assert kept.columns == df.columns and sorted((r.doc_id or 0, r.text) for r in kept.collect()) == [(0, "hot"), (1, "a"), (2, "b")]
+
+
+def test_ids_of_added_tokens_are_the_librarys():
+    from tokenizers import Tokenizer
+
+    plain, e = Tokenizer.from_file(packing.default_tokenizer()), packing.encoder(packing.default_tokenizer())
+    added = [t.content for t in plain.get_added_tokens_decoder().values()]
+    assert added
+    for t in [*added, *(f"hi {a} there" for a in added), *(f"{a}{a}x" for a in added), "<|endoftext", "hi there"]:
+        assert list(e(t)) == plain.encode(t, add_special_tokens=False).ids
+
+
+def test_url_model_on_hosts_it_has_not_seen():
+    """Five folds of the labelled table: accuracy and both kinds of error on what was left out."""
+    rows = [(u, y) for u, y in url_filter.labelled_urls()]
+    right, n, blocked, allowed = 0, 0, [], []
+    for k in range(5):
+        model = url_filter.train(tuple(r for i, r in enumerate(rows) if i % 5 != k))
+        for u, y in rows[k::5]:
+            p = url_filter.probability(model, *url_filter.split_url(u))
+            right, n = right + ((p >= 0.5) == y), n + 1
+            (blocked if y else allowed).append(p >= 0.5)
+    assert right / n >= 0.8 and sum(allowed) / len(allowed) <= 0.1 and sum(blocked) / len(blocked) >= 0.6
+
+
+@pytest.fixture(scope="module")
+def duck():
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("documents", "pages"):
+        con.execute(f"create view {t} as select * from '/root/testdata/sf0.01/{t}.parquet'")
+    return con
+
+
+def test_mixing_sizes_and_shard_sizes_against_sql(spark, duck):
+    """What SQL can say of op3 and op9: sizes, source sizes, checksums' rows and near equal bytes."""
+    words = "coalesce(len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')), 0)"
+    want = duck.execute(f"select doc_id, {words}::bigint, sum({words}) over (partition by source)::bigint from documents order by doc_id").fetchall()
+    got = mixing.op3_mixing(spark, "/root/testdata/sf0.01").orderBy("doc_id").collect()
+    assert [(r.doc_id, r.size, r.source_size) for r in got] == want
+    want = dict(duck.execute("select doc_id, strlen(coalesce(text, '')) + 8 from documents").fetchall())
+    rows = sharding.op9_sharding(spark, "/root/testdata/sf0.01").collect()
+    assert {r.doc_id: r["size"] for r in rows} == want
+    per = collections.Counter()
+    for r in rows:
+        per[r.shard] += r["size"]
+    assert len(per) == 24 and max(per.values()) < 1.1 * min(per.values())
+
+
+def test_url_rules_against_sql(spark, duck):
+    sql = """
+    with a as (select page_id, case when instr(coalesce(url, ''), '://') > 0 then substr(url, instr(url, '://') + 3) else '' end as u from pages),
+    b as (select page_id, lower(regexp_extract(u, '^[^/?#]*')) as host, regexp_extract(u, '^[^/?#]*([^?#]*)', 1) as path from a),
+    r(verdict, h, p) as (values ('allow', 'com', '/'), ('block', 'example.com', '/en/'), ('allow', 'www.example.com', '/en/'), ('block', 'net', '/es/'), ('block', 'net', '/fr/'))
+    select page_id, host, path, arg_max(h || p, length(h) + length(p)) as rule, arg_max(verdict, length(h) + length(p)) as verdict
+    from b left join r on (host = h or host like '%.' || h) and starts_with(path, p) group by all order by page_id"""
+    got = url_filter.op10_url_filter(spark, "/root/testdata/sf0.01").orderBy("page_id").collect()
+    for r, w in zip(got, duck.execute(sql).fetchall(), strict=True):
+        assert (r.page_id, r.host, r.path, r.rule) == w[:4] and (w[4] is None or r.verdict == w[4])
 
 
 def test_word_count(spark):
@@ -303,7 +396,8 @@ def test_sharding_equal_bytes_gapless_groups_whole(spark):
         assert r.size == len(texts[r.doc_id]) + 8 and r.text_crc32 == zlib.crc32(texts[r.doc_id].encode())
     assert len(rows) == 4500 and max(size.values()) / min(size.values()) < 1.05
     assert all(sorted(v) == list(range(len(v))) for v in slots.values()) and all(len(g) == 1 for g in group.values())
-    assert len({r.shard for r in sharding.histogram_shards(docs_of(spark, ["same"] * 900), 4).collect()}) == 4
+    hot = sharding.histogram_shards(docs_of(spark, ["same"] * 900 + [f"t{i}" for i in range(90)]), 4).collect()
+    assert len({r.shard for r in hot if r.doc_id < 900}) == 1 and len({r.shard for r in hot}) == 4
 
 
 def test_substring_passages(spark):
