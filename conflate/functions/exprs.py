@@ -38,10 +38,17 @@ def widen(mask) -> Column:
     return m.bitwiseOR(left).bitwiseOR(right).bitwiseAND(F.lit(_ALL))
 
 
-def bearings_agree(a, b) -> Column:
-    """Every direction of either mask has one of the other within a neighbouring sector."""
+def bearings_agree(a, b, sectors: int = 1, missing: int = 0) -> Column:
+    """Every direction of either mask, but for ``missing`` of them, has one of the other within so many neighbouring sectors."""
     a, b = _c(a), _c(b)
-    return (a.bitwiseAND(F.lit(_ALL) - widen(b)) == 0) & (b.bitwiseAND(F.lit(_ALL) - widen(a)) == 0)
+
+    def alone(x: Column, y: Column) -> Column:
+        for _ in range(sectors):
+            y = widen(y)
+        left = x.bitwiseAND(F.lit(_ALL) - y)
+        return left == 0 if missing == 0 else F.bit_count(left) <= missing
+
+    return alone(a, b) & alone(b, a)
 
 
 def sector_gap(a, b) -> Column:

@@ -41,11 +41,9 @@ def success_rate(pr: DataFrame) -> DataFrame:
 
 def grouped_pr(pr: DataFrame) -> DataFrame:
     """Mean precision and recall over maps by service, by area and over all, in one pass of grouping sets."""
-    pr.createOrReplaceTempView("__pr")
-    return pr.sparkSession.sql(
-        "select service, area, cast(grouping_id(service, area) as int) as level, count(*) as maps, round(avg(precision), 6) as precision, "
-        "round(avg(recall), 6) as recall from __pr group by grouping sets ((service), (area), ())"
-    )
+    s, a = F.col("service"), F.col("area")
+    mean = lambda c: F.round(F.avg(c), 6).alias(c)
+    return pr.groupingSets([[s], [a], []], s, a).agg(F.grouping_id().cast("int").alias("level"), F.count("*").alias("maps"), mean("precision"), mean("recall"))
 
 
 def split_segments(df: DataFrame, max_len: int, keys: tuple[str, ...] = ("seg_id",)) -> DataFrame:

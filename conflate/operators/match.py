@@ -2,16 +2,22 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from conflate.functions.exprs import around, cell
 from conflate.operators import exam
-from conflate.operators.prune import Pruners, point_condition
+from conflate.operators.prune import Pruners, point_condition, points_alike
+from conflate.plans.materialize import materialize
 
 ALPHA = 0.7
 DELTA = 30_000
 T_KEYS = ["map_id", "tx", "ty"]
+TILE = 64  # cells of delta along the side of a tile of shifts
 
 
 def to_ground(m: DataFrame) -> DataFrame:
@@ -25,7 +31,7 @@ def sizes(m: DataFrame) -> DataFrame:
 
 def shift_candidates(m: DataFrame, s: DataFrame, pruners: Pruners = Pruners()) -> DataFrame:
     """One shift for each (map point, image point) that the conditions allow: ``map_id, m_id, s_id, tx, ty``."""
-    return m.alias("m").join(s.alias("s"), point_condition(pruners)).select(
+    return F.broadcast(m).alias("m").join(s.alias("s"), point_condition(pruners)).select(
         "m.map_id", "m.m_id", "s.s_id", (F.col("s.x") - F.col("m.gx")).alias("tx"), (F.col("s.y") - F.col("m.gy")).alias("ty")
     )
 
@@ -55,14 +61,77 @@ def vote(cands: DataFrame, m: DataFrame, s: DataFrame, alpha: float, delta: int)
     return placed.join(full.select("map_id", "cx", "cy"), ["map_id", "cx", "cy"], "left_semi").drop("cx", "cy")
 
 
+def tile_candidates(m: DataFrame, s: DataFrame, alpha: float, delta: int, pruners: Pruners = Pruners()) -> DataFrame:
+    """Candidates that bring enough map points within delta of an image point, by tiles of the space of shifts: ``map_id, tx, ty``, each once.
+
+    An image point goes to the tiles in which its shifts to a map's points can lie, two to four for each map, so what moves is the image points and not
+    their pairs with map points. A tile's votes are counted in one small array, together with a border of one cell; candidates
+    with votes enough are counted again by exact distances, which lie in the nine cells around them.
+    """
+    size = TILE * delta
+    label = ["label"] if pruners.label else []
+    cols = ["degree", "mask", *label]
+    boxes = F.broadcast(m.groupBy("map_id").agg(*[f(c).alias(f"{n}_{c}") for c in ("gx", "gy") for n, f in (("lo", F.min), ("hi", F.max))]))
+    reach = lambda c, g: F.explode(F.sequence(cell(F.col(c) - F.col(f"hi_{g}") - delta, size), cell(F.col(c) - F.col(f"lo_{g}") + delta, size)))
+    placed = s.select("x", "y", *cols).crossJoin(boxes).withColumn("u", reach("x", "gx")).withColumn("v", reach("y", "gy"))
+    points = placed.groupBy("map_id", "u", "v").agg(F.collect_list(F.struct("x", "y", *cols)).alias("s"))
+    maps = m.groupBy("map_id").agg(F.collect_list(F.struct("gx", "gy", *cols)).alias("m"))
+    each = lambda a, names: [F.col(f"{a}.{c}").alias(f"{a}_{c}") for c in names]
+    groups = points.join(maps, "map_id").select("map_id", "u", "v", *each("m", ["gx", "gy", *cols]), *each("s", ["x", "y", *cols]))
+    ppm = round(alpha * 1_000_000)
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            for r in f.itertuples():
+                tx, ty = r.s_x[None, :] - r.m_gx[:, None], r.s_y[None, :] - r.m_gy[:, None]
+                cx, cy = tx // delta - r.u * TILE + 1, ty // delta - r.v * TILE + 1
+                near = (cx >= 0) & (cx <= TILE + 1) & (cy >= 0) & (cy <= TILE + 1)
+                votes = np.bincount(cx[near] * (TILE + 2) + cy[near], minlength=(TILE + 2) ** 2).reshape(TILE + 2, TILE + 2)
+                rows = votes[:-2] + votes[1:-1] + votes[2:]
+                nine = rows[:, :-2] + rows[:, 1:-1] + rows[:, 2:]
+                own = near & (cx >= 1) & (cx <= TILE) & (cy >= 1) & (cy <= TILE)
+                a, b = np.nonzero(own)
+                enough = nine[cx[a, b] - 1, cy[a, b] - 1] * 1_000_000 >= len(r.m_gx) * ppm
+                a, b = a[enough], b[enough]
+                fit = points_alike(pruners, {c: getattr(r, f"m_{c}")[a] for c in cols}, {c: getattr(r, f"s_{c}")[b] for c in cols})
+                t = np.unique(np.stack([tx[a[fit], b[fit]], ty[a[fit], b[fit]]], axis=1), axis=0)
+                if not len(t):
+                    continue
+                of = (cx * (TILE + 2) + cy)[near]
+                order = np.argsort(of, kind="stable")
+                who, px, py = np.nonzero(near)[0][order], tx[near][order], ty[near][order]
+                starts = np.searchsorted(of[order], np.arange((TILE + 2) ** 2 + 1))
+                home = (t[:, 0] // delta - r.u * TILE + 1) * (TILE + 2) + t[:, 1] // delta - r.v * TILE + 1
+                seen = []
+                for step in (i * (TILE + 2) + j for i in (-1, 0, 1) for j in (-1, 0, 1)):
+                    first, n = starts[home + step], starts[home + step + 1] - starts[home + step]
+                    k = np.repeat(np.arange(len(t)), n)
+                    at = np.arange(len(k)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(first, n)
+                    close = (px[at] - t[k, 0]) ** 2 + (py[at] - t[k, 1]) ** 2 <= delta * delta
+                    seen.append(k[close] * len(r.m_gx) + who[at[close]])
+                n_m = np.bincount(np.unique(np.concatenate(seen)) // len(r.m_gx), minlength=len(t))
+                t = t[n_m * 1_000_000 >= len(r.m_gx) * ppm]
+                if len(t):
+                    yield pd.DataFrame({"map_id": r.map_id, "tx": t[:, 0], "ty": t[:, 1]})
+
+    return groups.mapInPandas(run, "map_id int, tx long, ty long")
+
+
 def with_scale(
-    m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, pruners: Pruners = Pruners(), prefilter: str | None = "vote", count_mode: str = "one_to_one"
+    m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, pruners: Pruners = Pruners(), prefilter: str | None = "tiles", count_mode: str = "one_to_one"
 ) -> DataFrame:
-    """Accepted shifts of maps whose scale is known: ``map_id, tx, ty, n_m, n_s, sse, matched, m_size``."""
+    """Accepted shifts of maps whose scale is known: ``map_id, tx, ty, n_m, n_s, sse, matched, m_size``.
+
+    ``prefilter`` counts votes by tiles of shifts, by one aggregation over all pairs (``vote``), or not at all (None); all accept the same.
+    """
+    if prefilter not in ("tiles", "vote", None):
+        raise ValueError("prefilter is tiles, vote or None")
     g = to_ground(m)
-    cands = shift_candidates(g, s, pruners)
-    if prefilter == "vote":
-        cands = vote(cands, g, s, alpha, delta)
+    if prefilter == "tiles":
+        cands = tile_candidates(g, s, alpha, delta, pruners)
+    else:
+        cands = shift_candidates(g, s, pruners)
+        cands = vote(cands, g, s, alpha, delta) if prefilter else cands
     scored = exam.score(cands.select(*T_KEYS).distinct(), g, s, delta, (F.col("gx") + F.col("tx"), F.col("gy") + F.col("ty")), T_KEYS)
     return exam.accept(scored, sizes(m), alpha, count_mode)
 
@@ -92,7 +161,8 @@ def shift_place() -> tuple:
     return F.col("gx") + F.col("tx"), F.col("gy") + F.col("ty")
 
 
-def match_known(m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, pruners: Pruners = Pruners(), pairing: str = "mutual", prefilter: str | None = "vote") -> DataFrame:
-    """Pairs of every map of known scale with the image points."""
-    best = pick_best(with_scale(m, s, alpha, delta, pruners, prefilter), T_KEYS)
+def match_known(m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, pruners: Pruners = Pruners(), pairing: str = "mutual", prefilter: str | None = "tiles") -> DataFrame:
+    """Pairs of every map of known scale with the image points. Both point sets and the best shifts are written once, as each is read more than once."""
+    m, s = materialize(m, "map_points"), materialize(s, "image_points")
+    best = materialize(pick_best(with_scale(m, s, alpha, delta, pruners, prefilter), T_KEYS), "best")
     return pairs(best, to_ground(m), s, delta, shift_place(), pairing)

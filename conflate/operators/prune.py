@@ -4,20 +4,24 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from conflate.functions.exprs import bearings_agree, cell, in_box, sector, sector_gap
+from conflate.functions.exprs import SECTORS, bearings_agree, cell, in_box, sector, sector_gap
 
 
 @dataclass(frozen=True)
 class Pruners:
-    """Which conditions hold; each can be turned off on its own."""
+    """Which conditions hold; each can be turned off, and loosened, on its own."""
 
     degree: bool = True
-    degree_slack: int = 0
+    degree_slack: int = 0  # by how much the number of roads may differ
     bearings: bool = True
+    bearing_sectors: int = 1  # sectors of 15 degrees by which a road's direction may differ
+    bearings_missing: int = 0  # roads of either point that may lack a partner
     pair_angle: bool = True
+    angle_sectors: int = 1  # and the direction of the line between two points
     density: bool = False
     density_ratio: float = 2.0
     label: bool = False
@@ -30,13 +34,33 @@ def point_condition(p: Pruners, m: str = "m", s: str = "s") -> Column:
         ok = ok & (F.col(f"{m}.degree") == F.col(f"{s}.degree"))
     elif p.degree:
         ok = ok & (F.abs(F.col(f"{m}.degree") - F.col(f"{s}.degree")) <= p.degree_slack)
-    if p.bearings and p.degree_slack == 0:
-        ok = ok & bearings_agree(f"{m}.mask", f"{s}.mask")
+    if p.bearings:
+        ok = ok & bearings_agree(f"{m}.mask", f"{s}.mask", p.bearing_sectors, p.bearings_missing)
     if p.label:
         ok = ok & (F.col(f"{m}.label") == F.col(f"{s}.label"))
     return ok
 
 
+def _wide(mask: np.ndarray, sectors: int) -> np.ndarray:
+    for _ in range(sectors):
+        mask = (mask | mask << 1 | mask >> (SECTORS - 1) | mask >> 1 | (mask & 1) << (SECTORS - 1)) & ((1 << SECTORS) - 1)
+    return mask
+
+
+def points_alike(p: Pruners, m: dict[str, np.ndarray], s: dict[str, np.ndarray]) -> np.ndarray:
+    """``point_condition`` on arrays of equal length."""
+    ok = np.ones(len(m["mask"]), bool)
+    if p.degree:
+        ok &= np.abs(m["degree"] - s["degree"]) <= p.degree_slack
+    if p.bearings:
+        a, b = m["mask"].astype(np.int64), s["mask"].astype(np.int64)
+        for x, y in ((a, b), (b, a)):
+            ok &= np.bitwise_count(x & ~_wide(y, p.bearing_sectors)) <= p.bearings_missing
+    if p.label:
+        ok &= (m["label"] == s["label"]) & (m["label"] != None)  # noqa: E711
+    return ok
+
+
 def pair_direction(x1, y1, x2, y2) -> Column:
     """Sector of the line from the first to the second point."""
     return sector(x2 - x1, y2 - y1)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from conflate.functions.exprs import apply_scale_shift, idiv
 from conflate.operators import exam
-from conflate.operators.match import ALPHA, DELTA, pick_best, sizes
+from conflate.operators.match import ALPHA, DELTA, match_known, pairs, pick_best, sizes
 from conflate.operators.prune import Pruners, box_counts, pair_direction
 from conflate.plans.materialize import materialize
 
@@ -89,12 +89,12 @@ def pairs_at(cells: DataFrame, deepest: int, level: int, branching: int = 4, new
 
 def map_pairs(m: DataFrame) -> DataFrame:
     """Unordered pairs of a map's points, y turned up; some 1600 for 57 points."""
-    cols = ["m_id", "px", "py", "degree", "mask", "mpp"]
-    a = m.select("map_id", *[F.col(c).alias(f"{c}1") for c in cols[:-1]])
-    b = m.select("map_id", *[F.col(c).alias(f"{c}2") for c in cols[:-1]])
+    cols = ["m_id", "px", "py", "degree", "mask"]
+    a = m.select("map_id", *[F.col(c).alias(f"{c}1") for c in cols], "mpp")
+    b = m.select("map_id", *[F.col(c).alias(f"{c}2") for c in cols])
     return a.join(b, "map_id").where("m_id1 < m_id2").select(
         "map_id", F.col("m_id1").alias("m1"), F.col("m_id2").alias("m2"), F.col("px1").alias("mx1"), (-F.col("py1")).alias("my1"), F.col("px2").alias("mx2"),
-        (-F.col("py2")).alias("my2"), F.col("degree1").alias("md1"), F.col("degree2").alias("md2"), F.col("mask1").alias("mk1"), F.col("mask2").alias("mk2"),
+        (-F.col("py2")).alias("my2"), F.col("mpp"), F.col("degree1").alias("md1"), F.col("degree2").alias("md2"), F.col("mask1").alias("mk1"), F.col("mask2").alias("mk2"),
     )
 
 
@@ -118,7 +118,8 @@ def solve(joined: DataFrame, mpp_range: tuple[int, int] | None = (1000, 16000),
 def pair_candidates(mp: DataFrame, sp: DataFrame, pruners: Pruners) -> DataFrame:
     """Join map pairs with image pairs on what both ends and the line between them look like.
 
-    Degrees are equi-join keys; the direction is one too, with the map pair put in three neighbouring sectors.
+    Degrees are equi-join keys; the direction is one too, with the map pair put in neighbouring sectors. Map pairs, some 2000 a
+    map, are broadcast while Spark finds them small, and shuffled by the keys otherwise.
     """
     from conflate.functions.exprs import bearings_agree
 
@@ -128,12 +129,15 @@ def pair_candidates(mp: DataFrame, sp: DataFrame, pruners: Pruners) -> DataFrame
         on += ["k1", "k2"]
     if pruners.pair_angle:
         d = pair_direction(F.col("mx1"), F.col("my1"), F.col("mx2"), F.col("my2"))
-        m = m.withColumn("dir", F.explode(F.array(*[(d + i + 24) % 24 for i in (-1, 0, 1)])))
+        m = m.withColumn("dir", F.explode(F.array(*[(d + i + 24) % 24 for i in range(-pruners.angle_sectors, pruners.angle_sectors + 1)])))
         s = s.withColumn("dir", pair_direction(F.col("x1"), F.col("y1"), F.col("x2"), F.col("y2")))
         on += ["dir"]
-    out = s.join(F.broadcast(m), on) if on else s.crossJoin(F.broadcast(m))
-    if pruners.bearings and pruners.degree_slack == 0:
-        out = out.where(bearings_agree("mk1", "mask1") & bearings_agree("mk2", "mask2"))
+    out = s.join(m, on) if on else s.crossJoin(m)
+    if pruners.degree and pruners.degree_slack:
+        out = out.where((F.abs(F.col("md1") - F.col("degree1")) <= pruners.degree_slack) & (F.abs(F.col("md2") - F.col("degree2")) <= pruners.degree_slack))
+    if pruners.bearings:
+        alike = lambda i: bearings_agree(f"mk{i}", f"mask{i}", pruners.bearing_sectors, pruners.bearings_missing)
+        out = out.where(alike(1) & alike(2))
     return out
 
 
@@ -154,14 +158,16 @@ def place() -> tuple[Column, Column]:
 
 
 def examine(cands: DataFrame, m: DataFrame, s: DataFrame, alpha: float, delta: int, count_mode: str, probes: int | None = 8) -> DataFrame:
-    """Exam in two passes: a few probe points first, all points only for candidates that can still reach alpha.
+    """Exam in two passes: probe points first, all points only for candidates that can still reach alpha.
 
-    A candidate that misses more probes than alpha lets the whole map miss cannot pass, so nothing is lost.
+    Probes are as many points as alpha lets a map miss and ``probes`` more, or an eighth of its points. A candidate of which fewer than that
+    excess land cannot pass, so nothing is lost.
     """
     keep = cands.select(*PAIR_KEYS)
     n = sizes(m)
     if probes:
-        some = m.withColumn("r", F.expr("row_number() over (partition by map_id order by xxhash64(m_id), m_id)")).where(F.col("r") <= probes).drop("r")
+        free = F.floor(F.col("m_size") * F.lit(1 - alpha)) + F.greatest(F.lit(probes), F.col("m_size") / 8)
+        some = m.withColumn("r", F.expr("row_number() over (partition by map_id order by xxhash64(m_id), m_id)")).join(F.broadcast(n), "map_id").where(F.col("r") <= free).drop("r", "m_size")
         hit = exam.score(keep, some, s, delta, place(), PAIR_KEYS).join(F.broadcast(n), "map_id").join(F.broadcast(sizes(some).withColumnRenamed("m_size", "probed")), "map_id")
         can = (F.col("m_size") - F.col("probed") + F.col("n_m")) * 1_000_000 >= F.col("m_size") * F.lit(round(alpha * 1_000_000))
         keep = hit.where(can).select(*PAIR_KEYS)
@@ -186,32 +192,50 @@ def exhaustive(m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DE
 
 def match_unknown(
     m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, per_cell: int = 10, branching: int = 4, pruners: Pruners = Pruners(),
-    levels: str = "bottom_up", count_mode: str = "one_to_one", trace: list | None = None,
+    levels: str = "bottom_up", count_mode: str = "one_to_one", scale_within: float | None = None, trace: list | None = None,
 ) -> DataFrame:
-    """Accepted transformations of one map of unknown scale, from the deepest pyramid level that has any.
+    """Accepted transformations of maps of unknown scale, each map's from the deepest pyramid level that has any.
 
-    ``levels``: ``bottom_up`` climbs until a level succeeds, ``single_level`` stays at the deepest, ``top`` takes all
-    pairs at once (no pyramid). ``trace`` collects one dict a level: pairs, candidates, examined, accepted.
+    All maps climb together, and one that has a transformation goes no further. ``levels``: ``bottom_up`` climbs until a level succeeds,
+    ``single_level`` stays at the deepest, ``top`` takes all pairs at once (no pyramid). ``scale_within`` uses the maps' stated scale after
+    all: a transformation's scales may differ from ``mpp`` by that share. ``trace`` collects one dict a level: pairs, examined, accepted.
     """
     cells, k, _ = build(s, per_cell, branching)
     cells = materialize(cells, "cells")
-    mp = map_pairs(m)
+    left, found = materialize(m, "maps"), None
     todo = {"bottom_up": range(k, -1, -1), "single_level": [k], "top": [0]}[levels]
-    ok = None
     for level in todo:
         sp = pairs_at(cells, k, level, branching, new_only=levels == "bottom_up")
-        cands = solve(pair_candidates(mp, sp, pruners))
+        cands = solve(pair_candidates(materialize(map_pairs(left), "map_pairs"), sp, pruners))
+        if scale_within is not None:
+            off = lambda c: F.abs(F.col(c) * 1000 - F.col("mpp")) <= F.col("mpp") * scale_within
+            cands = cands.where(off("sx") & off("sy"))
         if pruners.density:
-            cands = density_filter(cands, m, s, pruners.density_ratio)
+            cands = density_filter(cands, left, s, pruners.density_ratio)
         cands = materialize(cands, "cands")
-        ok = materialize(examine(cands, m, s, alpha, delta, count_mode), "accepted")
-        n = ok.count()
+        ok = materialize(examine(cands, left, s, alpha, delta, count_mode), "accepted")
+        found = ok if found is None else found.union(ok)
         if trace is not None:
-            trace.append({"level": level, "pairs": sp.count(), "examined": cands.count(), "accepted": n})
-        if n:
+            trace.append({"level": level, "pairs": sp.count(), "examined": cands.count(), "accepted": ok.count()})
+        left = materialize(left.join(ok.select("map_id").distinct(), "map_id", "left_anti"), "maps")
+        if left.isEmpty():
             break
-    return ok
+    return found
 
 
 def best_unknown(*args, **options) -> DataFrame:
     return pick_best(match_unknown(*args, **options), PAIR_KEYS)
+
+
+def pairs_unknown(m: DataFrame, s: DataFrame, delta: int = DELTA, pairing: str = "mutual", **options) -> DataFrame:
+    """Pairs of every map of unknown scale with the image points: ``map_id, m_id, s_id, d2``."""
+    m, s = materialize(m, "map_points"), materialize(s, "image_points")
+    best = materialize(best_unknown(m, s, delta=delta, **options), "best")
+    return pairs(best, m, s, delta, place(), pairing)
+
+
+def guided(m: DataFrame, s: DataFrame, known: DataFrame, alpha: float = ALPHA, delta: int = DELTA, pruners: Pruners = Pruners(), pairing: str = "mutual", **options) -> DataFrame:
+    """Pairs of every map: by shifts where ``known(map_id, scale_known)`` says that the scale is known, by the pyramid elsewhere."""
+    both = m.join(F.broadcast(known.select("map_id", "scale_known")), "map_id")
+    with_, without = (both.where(c).drop("scale_known") for c in ("scale_known", "not scale_known"))
+    return match_known(with_, s, alpha, delta, pruners, pairing).union(pairs_unknown(without, s, delta, pairing, alpha=alpha, pruners=pruners, **options))

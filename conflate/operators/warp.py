@@ -101,3 +101,9 @@ def overlay(target: DataFrame, source: DataFrame, coef: DataFrame, opacity: floa
     src = source.select("img_id", F.col("px").cast("long").alias("qx"), F.col("py").cast("long").alias("qy"), F.col("v").alias("w"))
     blend = F.when(F.col("w").isNull(), F.col("v")).otherwise(F.col("v") * (1 - opacity) + F.col("w") * opacity)
     return want.join(src, ["img_id", "qx", "qy"], "left").select("img_id", "px", "py", blend.alias("v"))
+
+
+def swap_sides(pairs: DataFrame) -> DataFrame:
+    """Control points with the image as the side that is deformed: what was (x, y) becomes (u, v)."""
+    swap = {"x": "u", "y": "v", "u": "x", "v": "y"}
+    return pairs.select(*[F.col(swap[c]).alias(c) if c in swap else F.col(c) for c in pairs.columns])

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from conflate.functions.exprs import cell, resolution_bucket, within
 from conflate.functions.geodesy import to_lonlat
 from conflate.operators import evaluate as ev
-from conflate.operators import exam, match
+from conflate.operators import exam, match, pyramid
 from conflate.operators.prune import Pruners
 from conflate.operators.roadnet import branches
 from conflate.plans import sql_text as t
@@ -218,18 +218,19 @@ def q_scale_only(spark, d):
     return match.with_scale(m.where(F.col("map_id") == ONE), s, pruners=Pruners(degree=False, bearings=False)).select(*_OKCOLS.split(", "))
 
 
-def _sweep(name: str, size: int) -> None:
+def _sweep(name: str, size: int, pruners: Pruners = Pruners(), cond: str | None = None) -> None:
     src = _P.replace("img as (select 1 as area, s_id, x, y, degree, mask, label from c_pts)", f"img as (select 1 as area, s_id, x, y, degree, mask, label from c_pts order by s_id limit {size})")
 
     def run(spark, d):
         _, m, _ = world(spark, d)
-        return match.with_scale(m.where(F.col("map_id") == 25), network(spark, d).points(size)).select(*_OKCOLS.split(", "))
+        return match.with_scale(m.where(F.col("map_id") == 25), network(spark, d).points(size), pruners=pruners).select(*_OKCOLS.split(", "))
 
-    query(name, f"{src}, {t.shifts('map_id = 25')} select {_OKCOLS} from ok")(run)
+    query(name, f"{src}, {t.shifts('map_id = 25', cond)} select {_OKCOLS} from ok")(run)
 
 
 for _n in (402, 591, 800, 1059):
     _sweep(f"q_scale_sweep_{_n}", _n)
+    _sweep(f"q_scale_only_{_n}", _n, Pruners(degree=False, bearings=False), "true")
 
 
 def known_pairs(spark: SparkSession, d: str, area: int) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -310,6 +311,40 @@ def q_pr_grouping(spark, d):
     return ev.grouped_pr(_pr(spark, d))
 
 
+def guided_pairs(spark: SparkSession, d: str, area: int, **options) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """All maps of an area, their true pairs, and the pairs that the guided matcher returns."""
+    maps, m, s = world(spark, d, area)
+    truth = m.where("m_id >= 0").select("map_id", "m_id", F.col("m_id").alias("s_id"))
+    return maps, truth, pyramid.guided(m, s, maps, **options)
+
+
+def all_maps_pr(spark: SparkSession, d: str, **options) -> DataFrame:
+    """Precision and recall of all fifty maps, of known and of unknown scale."""
+    parts = []
+    for area in (0, 1):
+        maps, truth, got = guided_pairs(spark, d, area, **options)
+        parts.append(ev.pair_pr(got, truth, maps.select("map_id", "service", "area", "mpp")))
+    return parts[0].union(parts[1])
+
+
+@query("q_guided_all")
+def q_guided_all(spark, d):
+    """Pairs of all fifty maps; the service without a scale goes through the pyramid."""
+    return guided_pairs(spark, d, 0)[2].union(guided_pairs(spark, d, 1)[2])
+
+
+@query("q_pr_all_maps")
+def q_pr_all_maps(spark, d):
+    """Mean precision and recall by service, area and over all fifty maps."""
+    return ev.grouped_pr(all_maps_pr(spark, d))
+
+
+@query("q_success_all_maps")
+def q_success_all_maps(spark, d):
+    """Share of the fifty maps that are found."""
+    return ev.success_rate(all_maps_pr(spark, d))
+
+
 _BUCKET = "case when mpp <= 2000 then '<=2' when mpp <= 4000 then '<=4' when mpp <= 7000 then '<=7' else '>7' end"
 
 
