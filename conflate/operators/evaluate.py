@@ -128,6 +128,17 @@ def positional(dist: DataFrame, step: int = 3600, bins: int = 9) -> DataFrame:
     return inside.union(beyond).crossJoin(total).select("x_mm", "pieces", ratio(F.col("pieces"), F.col("total"), 4).alias("share"))
 
 
+def positional_length(pieces: DataFrame, roads: DataFrame, step: int = 3600, bins: int = 9, keys: tuple[str, ...] = ("seg_id", "piece")) -> DataFrame:
+    """Cumulative share of road length within each buffer half-width, and of that beyond the last (``x_mm`` null): ``x_mm, share``."""
+    reach = step * bins + step
+    far = pieces.select(*keys, length().alias("len")).join(nearest_road(pieces, roads, reach, keys), list(keys))
+    steps = pieces.sparkSession.range(1, bins + 1).select((F.col("id") * step).alias("x_mm"))
+    sums = far.agg(F.sum("len").alias("total"), *[F.coalesce(F.sum(F.when(F.col("dist_mm") <= step * b, F.col("len"))), F.lit(0.0)).alias(f"w{b}") for b in range(1, bins + 1)])
+    at = F.element_at(F.array(*[f"w{b}" for b in range(1, bins + 1)]), (F.col("x_mm") / step).cast("int"))
+    inside = steps.crossJoin(F.broadcast(sums)).select("x_mm", F.round(F.try_divide(at, "total"), 4).alias("share"))
+    return inside.union(sums.select(F.lit(None).cast("long"), F.round(F.try_divide(F.col("total") - F.col(f"w{bins}"), "total"), 4)))
+
+
 def improvement(before: DataFrame, after: DataFrame) -> DataFrame:
     """``measure, before, after, factor`` joined on the measure's name, also where one side lacks it."""
     b, a = before.select("measure", F.col("value").alias("before")), after.select("measure", F.col("value").alias("after"))

@@ -64,11 +64,17 @@ def cell_code(x, y, frame: Frame, level: int, g: int = 2) -> Column:
     return code
 
 
-def build(points: DataFrame, per_cell: int = 10, branching: int = 4) -> tuple[DataFrame, int, Frame]:
-    """Points with the code of their deepest cell; a level l code is that divided by branching^(depth - l)."""
-    frame = Frame.around(points)
-    k = depth(points.count(), per_cell, branching)
-    return points.withColumn("code", cell_code("x", "y", frame, k, side(branching))), k, frame
+def build(points: DataFrame, per_cell: int = 10, branching: int = 4, most_levels: int = 24) -> tuple[DataFrame, int, Frame]:
+    """Points with the code of their deepest cell; a level l code is that divided by branching^(depth - l).
+
+    The depth supposes an even spread. Where points keep to a small part of the frame, so that the cells that have any hold many times more,
+    it grows until they do not.
+    """
+    frame, n, g = Frame.around(points), points.count(), side(branching)
+    k = depth(n, per_cell, branching)
+    while k < most_levels and n > 1.5 * branching * per_cell * points.select(cell_code("x", "y", frame, k, g).alias("c")).distinct().count():
+        k += 1
+    return points.withColumn("code", cell_code("x", "y", frame, k, g)), k, frame
 
 
 def pairs_at(cells: DataFrame, deepest: int, level: int, branching: int = 4, new_only: bool = True) -> DataFrame:

@@ -14,7 +14,8 @@ from conflate.operators.match import to_ground
 from conflate.operators.prune import Pruners, box_counts, density_grid, directions_near, pair_direction
 from conflate.plans import sql_text as t
 from conflate.plans.matching import ONE, known_pairs, one_map, world
-from conflate.sources.fixtures import distort, network
+from conflate.plans.materialize import materialize
+from conflate.sources.fixtures import BLOCK, WIN_H, distort, network
 
 Q: dict = {}
 SQL: dict = {}
@@ -213,6 +214,12 @@ def q_unknown_directions(spark, d):
     return py.best_unknown(m, s, levels="top").select("m1", "m2", "s1", "s2", "matched", "m_size")
 
 
+@query("q_pyramid_known_scale")
+def q_pyramid_known_scale(spark, d):
+    """The pyramid for a map whose scale is known after all: scales may differ from it by a twentieth."""
+    return _unknown(spark, d, scale_within=0.05)
+
+
 def _controls(spark: SparkSession, d: str) -> DataFrame:
     """Fourteen control points of one map: its first true pairs."""
     m, s = one_map(spark, d)
@@ -261,6 +268,16 @@ def q_coefficients(spark, d):
     return warp.coefficients(_small_tri(spark, d)).select("p0", "p1", "p2", *[F.round(x, 3 if x in "cf" else 6).alias(x) for x in "abcdef"])
 
 
+_CPS = _CP.replace("select m_id as p, gx as x, gy as y, s.x as u, s.y as v", "select m_id as p, s.x as x, s.y as y, gx as u, gy as v")
+
+
+@query("q_swapped_coefficients", _CPS + " select p0, p1, p2, round(a, 6) as a, round(b, 6) as b, round(c, 3) as c, round(d, 6) as d, round(e, 6) as e, round(f, 3) as f from cf")
+def q_swapped_coefficients(spark, d):
+    """The image deformed onto the map instead: triangles over the image's side of the control points."""
+    tri = tr.delaunay(warp.swap_sides(_controls(spark, d)).withColumn("map_id", F.lit(ONE)))
+    return warp.coefficients(tri).select("p0", "p1", "p2", *[F.round(x, 3 if x in "cf" else 6).alias(x) for x in "abcdef"])
+
+
 @query("q_hull_edges", _CP + ", e as (select least(p0, p1) as a, greatest(p0, p1) as b from dl union all select least(p1, p2), greatest(p1, p2) from dl union all select least(p0, p2), greatest(p0, p2) from dl) select a, b from e group by all having count(*) = 1")
 def q_hull_edges(spark, d):
     return tr.hull_edges(_small_tri(spark, d))
@@ -425,3 +442,56 @@ def q_rubber_sheet_accuracy(spark, d):
     curve = lambda s, n: ev.positional(ev.nearest_road(ev.split_segments(s, 30_000), ref, 40_000, ("seg_id", "piece"))).select("x_mm", F.col("share").alias(n))
     b, a = curve(dis, "before"), curve(moved, "after")
     return b.join(a, b["x_mm"].eqNullSafe(a["x_mm"])).select(b["x_mm"], "before", "after")
+
+
+APART = 1_000_000_000  # maps are laid 1000 km apart, so that they never meet
+
+
+def conflated_maps(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The whole chain for the maps of known scale of area 2: reference roads of each map, its roads by the supplied coordinates, and warped.
+
+    A map shows the roads between its points. Supplied coordinates are off by about 11 m and the map's own noise. Matched pairs, as the matcher
+    returns them, are the control points; roads outside their hull are left out of the warped map.
+    """
+    net = network(spark, d)
+    maps, m, s = world(spark, d)
+    maps = maps.where("scale_known")
+    _, _, got = known_pairs(spark, d, 1)
+    got = materialize(got, "pairs")
+    m = materialize(to_ground(m.join(F.broadcast(maps.select("map_id")), "map_id", "left_semi")).where("m_id >= 0").select("map_id", "m_id", "gx", "gy"), "map_points")
+    end = lambda e: m.select("map_id", F.col("m_id").alias(e), F.col("gx").alias(f"{e}x"), F.col("gy").alias(f"{e}y"))
+    roads = materialize(net.segments.select("seg_id", "a", "b").join(end("a"), "a").join(end("b"), ["map_id", "b"]).select("map_id", "seg_id", "ax", "ay", "bx", "by"), "roads")
+    ctl = got.join(m, ["map_id", "m_id"]).join(s.select("s_id", F.col("x").alias("u"), F.col("y").alias("v")), "s_id")
+    tri = warp.coefficients(tr.delaunay(ctl.select("map_id", F.col("m_id").alias("p_id"), F.col("gx").alias("x"), F.col("gy").alias("y"), "u", "v")))
+    after = warp.warp_segments(roads, materialize(tri, "triangles"), ["map_id"])
+    at = maps.select("map_id", (F.col("col0") * BLOCK - BLOCK // 2 + 9000 + 40 * F.col("col0")).alias("ox"), ((F.col("row0") + WIN_H) * BLOCK - BLOCK // 2 - 7000 + 30 * F.col("row0")).alias("oy"))
+    before = roads.join(F.broadcast(at), "map_id").select("map_id", "seg_id", *[(F.col(c) + F.col("o" + c[1])).alias(c) for c in ("ax", "ay", "bx", "by")])
+    ref = roads.select("map_id", "seg_id").join(net.segments.select("seg_id", "ax", "ay", "bx", "by"), "seg_id")
+    lay = lambda df: materialize(df.select(
+        (F.col("map_id").cast("long") * APART + F.col("seg_id")).alias("seg_id"), *[(F.col(c) + F.col("map_id").cast("long") * APART).alias(c) if c[1] == "x" else F.col(c) for c in ("ax", "ay", "bx", "by")]), "laid")
+    return lay(ref), lay(before), lay(after)
+
+
+@query("q_conflation_improvement")
+def q_conflation_improvement(spark, d):
+    """Completeness and correctness of the maps' roads by supplied coordinates and after matching and rubber sheeting."""
+    ref, before, after = conflated_maps(spark, d)
+    return ev.improvement(_shares(ref, before), _shares(ref, after))
+
+
+@query("q_conflation_accuracy")
+def q_conflation_accuracy(spark, d):
+    """Share of the maps' road length within each distance of the reference, before and after matching and rubber sheeting."""
+    ref, before, after = conflated_maps(spark, d)
+    curve = lambda s, n: ev.positional_length(ev.split_segments(s, 30_000), ref).select("x_mm", F.col("share").alias(n))
+    b, a = curve(before, "before"), curve(after, "after")
+    return b.join(a, b["x_mm"].eqNullSafe(a["x_mm"])).select(b["x_mm"], "before", "after")
+
+
+@query("q_positional_length", _PC + f", nd as (select seg_id, piece, min(d2) as d2 from {_d2_sql(_near_sql('dp', 'c_seg', 40000))} where d2 <= 1.6e9 group by all), di as (select ceil(sqrt(d2))::bigint as mm, {_LEN.replace('ax', 'p.ax').replace('bx', 'p.bx').replace('ay', 'p.ay').replace('"by"', 'p."by"')} as len from dp p left join nd using (seg_id, piece)), "
+       "b as (select unnest(range(1, 10)) * 3600 as x_mm) select x_mm, round((select coalesce(sum(len), 0) from di where mm <= x_mm) / (select sum(len) from di), 4) as share from b "
+       "union all select null, round((select coalesce(sum(len), 0) from di where mm is null or mm > 32400) / (select sum(len) from di), 4)")
+def q_positional_length(spark, d):
+    """Positional accuracy by road length instead of by pieces."""
+    ref, dis = _distorted(spark, d)
+    return ev.positional_length(ev.split_segments(dis, 30_000), ref)

@@ -13,6 +13,7 @@ from conflate.operators import exam, match, pyramid
 from conflate.operators.prune import Pruners
 from conflate.operators.roadnet import branches
 from conflate.plans import sql_text as t
+from conflate.plans.materialize import materialize
 from conflate.sources.fixtures import Network, map_list, network, plant
 
 ONE = 27  # the map of the single-map queries
@@ -345,6 +346,51 @@ def q_success_all_maps(spark, d):
     return ev.success_rate(all_maps_pr(spark, d))
 
 
+def disturbed(m: DataFrame) -> DataFrame:
+    """Map points as a detector misreads them: every fourth of four roads or more lacks one, every seventh has all roads a sector off."""
+    drop = (F.col("m_id") % 4 == 0) & (F.col("degree") > 3)
+    lowest = F.col("mask").bitwiseAND(-F.col("mask"))
+    turned = F.shiftleft("mask", 1).bitwiseOR(F.shiftright("mask", 23)).bitwiseAND(F.lit((1 << 24) - 1))
+    mask = F.when(drop, F.col("mask") - lowest).when(F.col("m_id") % 7 == 0, turned).otherwise(F.col("mask"))
+    return m.withColumn("mask", mask).withColumn("degree", F.col("degree") - drop.cast("int"))
+
+
+_NOISY = "cast(degree - (m_id % 4 = 0 and degree > 3)::int as int)", "case when m_id % 4 = 0 and degree > 3 then mask - (mask & -mask) when m_id % 7 = 0 then ((mask << 1) | (mask >> 23)) & 16777215 else mask end"
+_DISTURBED = _KNOWN.replace("mp as (select *, (px * mpp) // 1000 as gx", f"mp as (select * replace ({_NOISY[0]} as degree, {_NOISY[1]} as mask), (px * mpp) // 1000 as gx")
+
+
+@query("q_disturbed_success", _DISTURBED + ", a as (select precision, recall, coalesce(precision > 0.8 and recall > 0.7, false)::int as f from pr) select count(*) as maps, cast(sum(f) as bigint) as found, round(avg(precision), 6) as precision, round(avg(recall), 6) as recall from a")
+def q_disturbed_success(spark, d):
+    """Maps of known scale whose degrees and directions are misread here and there, under strict conditions."""
+    parts = []
+    for area in (0, 1):
+        maps, m, s = world(spark, d, area)
+        maps = maps.where("scale_known")
+        m = disturbed(m.join(F.broadcast(maps.select("map_id")), "map_id", "left_semi"))
+        truth = m.where("m_id >= 0").select("map_id", "m_id", F.col("m_id").alias("s_id"))
+        parts.append(ev.accepted(ev.pair_pr(match.match_known(m, s), truth, maps.select("map_id"))))
+    pr = parts[0].union(parts[1])
+    mean = lambda c: F.round(F.avg(c), 6).alias(c)
+    return pr.agg(F.count("*").alias("maps"), F.sum(F.col("accepted").cast("int")).cast("long").alias("found"), mean("precision"), mean("recall"))
+
+
+_NOISY1 = f"{_P}, m as (select * replace ({_NOISY[0]} as degree, {_NOISY[1]} as mask) from mp where map_id = {ONE})"
+_WIDE2 = t.wide(t.wide("{}"))
+
+
+@query("q_disturbed_candidates", f"{_NOISY1} select 'strict' as conditions, count(*) as pairs, count(*) filter (m_id = s_id) as right from m join img s on m.degree = s.degree and {t.agree('m.mask', 's.mask')} "
+       "union all select 'loose', count(*), count(*) filter (m_id = s_id) from m join img s on abs(m.degree - s.degree) <= 1 "
+       f"and bit_count(m.mask & (16777215 - {t.wide(t.wide('s.mask'))})) <= 1 and bit_count(s.mask & (16777215 - {t.wide(t.wide('m.mask'))})) <= 1")
+def q_disturbed_candidates(spark, d):
+    """Candidates of a misread map, and how many of them are right, under strict and under loosened conditions."""
+    m, s = one_map(spark, d)
+    m, out = disturbed(m), None
+    for name, p in (("strict", Pruners()), ("loose", Pruners(degree_slack=1, bearing_sectors=2, bearings_missing=1))):
+        n = match.shift_candidates(m, s, p).agg(F.count("*").alias("pairs"), F.count_if(F.col("m_id") == F.col("s_id")).alias("right")).select(F.lit(name).alias("conditions"), "pairs", "right")
+        out = n if out is None else out.union(n)
+    return out
+
+
 _BUCKET = "case when mpp <= 2000 then '<=2' when mpp <= 4000 then '<=4' when mpp <= 7000 then '<=7' else '>7' end"
 
 
@@ -413,10 +459,10 @@ def q_prune_counts(spark, d):
     return out
 
 
-def _lattice(jitter: int, w: int, h: int) -> str:
+def _lattice(jitter: int, w: int, h: int, col: int, row: int) -> str:
     return (
         f"with {t.net('customer', 'c', jitter)}, img as (select s_id, x, y, degree, mask from c_pts), "
-        f"m as (select s_id as m_id, x as gx, y as gy, degree, mask from c_pts where col between 4 and {3 + w} and r between 3 and {2 + h}), "
+        f"m as (select s_id as m_id, x as gx, y as gy, degree, mask from c_pts where col between {col} and {col + w - 1} and r between {row} and {row + h - 1}), "
         "cand as (select distinct s.x - m.gx as tx, s.y - m.gy as ty from m join img s on true), "
         "l as (select tx, ty, m_id, gx + tx as x, gy + ty as y from cand, m), "
         "nine as (select i.i, j.j from (values (-1), (0), (1)) i(i), (values (-1), (0), (1)) j(j)), "
@@ -428,12 +474,12 @@ def _lattice(jitter: int, w: int, h: int) -> str:
     )
 
 
-def _ambiguity(name: str, jitter: int, w: int, h: int) -> None:
+def _ambiguity(name: str, jitter: int, w: int, h: int, col: int = 4, row: int = 3) -> None:
     """How many places a window of the lattice fits: many on a regular grid, one where streets differ."""
 
     def run(spark, d):
         s = network(spark, d, jitter=jitter).points()
-        m = s.where(F.col("col").between(4, 3 + w) & F.col("r").between(3, 2 + h)).select(
+        m = s.where(F.col("col").between(col, col + w - 1) & F.col("r").between(row, row + h - 1)).select(
             F.lit(1).alias("map_id"), F.col("s_id").alias("m_id"), F.col("x").alias("gx"), F.col("y").alias("gy"), "degree", "mask"
         )
         c = match.shift_candidates(m, s, Pruners(degree=False, bearings=False)).select(*match.T_KEYS).distinct()
@@ -442,21 +488,44 @@ def _ambiguity(name: str, jitter: int, w: int, h: int) -> None:
             F.count_distinct(cell("tx", 60_000), cell("ty", 60_000)).alias("places"), F.max("matched").alias("best"), F.max("m_size").alias("points")
         )
 
-    query(name, _lattice(jitter, w, h))(run)
+    query(name, _lattice(jitter, w, h, col, row))(run)
 
 
 _ambiguity("q_ambiguity_grid", 0, 5, 4)
 _ambiguity("q_ambiguity_unique", 30_000, 9, 8)
-_ambiguity("q_small_but_unique", 40_000, 5, 4)
+_ambiguity("q_small_but_ambiguous", 0, 4, 4, 2, 6)
+_ambiguity("q_small_but_unique", 40_000, 4, 4, 2, 6)
 
 
 @query("q_locate")
 def q_locate(spark, d):
-    """Every map against the image points of both areas at once: where, if anywhere, it lies."""
+    """Every map against the image points of both areas at once: where, if anywhere, it lies; the maps without a scale go through the pyramid."""
     n = nets(spark, d)
     maps = map_list(spark, d, n)
     m = plant(maps, 0, n[0].points()).union(plant(maps, 1, n[1].points()))
     far = 100_000_000  # area 1 is laid 100 km east of area 0
     s = n[0].points().union(n[1].points().withColumn("s_id", F.col("s_id") + 10_000_000).withColumn("x", F.col("x") + far))
-    best = match.pick_best(match.with_scale(m, s), match.T_KEYS)
-    return best.select("map_id", (F.col("tx") > far // 2).cast("int").alias("area"), "tx", "ty", "matched", "m_size")
+    m, s = materialize(m, "map_points"), materialize(s, "image_points")
+    known = F.broadcast(maps.select("map_id", "scale_known"))
+    with_, without = (m.join(known, "map_id").where(c).drop("scale_known") for c in ("scale_known", "not scale_known"))
+    shift = match.pick_best(match.with_scale(with_, s), match.T_KEYS).select("map_id", F.col("tx").cast("double").alias("tx"), F.col("ty").cast("double").alias("ty"), "matched", "m_size")
+    free = pyramid.best_unknown(without, s).select("map_id", "tx", "ty", "matched", "m_size")
+    return shift.union(free).select("map_id", (F.col("tx") > far // 2).cast("int").alias("area"), "tx", "ty", "matched", "m_size")
+
+
+_VOLUME = "with " + t.net("orders", "o") + ", det as (select l_orderkey * 10 + l_linenumber as m_id, l_orderkey as k, x + (cast(l_quantity as bigint) * 1237 + l_linenumber * 811) % 60001 - 30000 as x, y + (cast(l_quantity as bigint) * 2179 + l_linenumber * 433) % 60001 - 30000 as y from lineitem join o_nodes on k = l_orderkey), " \
+    "nine as (select i.i, j.j from (values (-1), (0), (1)) i(i), (values (-1), (0), (1)) j(j)), sp as (select s_id, degree, x as ix, y as iy, floor(x / 30000)::bigint + i as cx, floor(y / 30000)::bigint + j as cy from o_pts, nine), " \
+    "h as (select m_id, k, s_id, degree, row_number() over (partition by m_id order by (x - ix) * (x - ix) + (y - iy) * (y - iy), s_id) as rn from det join sp on cx = floor(x / 30000)::bigint and cy = floor(y / 30000)::bigint where (x - ix) * (x - ix) + (y - iy) * (y - iy) <= 900000000) "
+
+
+@query("q_volume_detections", _VOLUME + "select degree, count(*) as detections, count(*) filter (s_id = k) as own, count(distinct s_id) as points from h where rn = 1 group by degree")
+def q_volume_detections(spark, d):
+    """Many detections against many image points: each order line is one near its order's crossing, and meets the nearest image point."""
+    n = network(spark, d, "orders")
+    shift = lambda q, o: (F.col("q") * q + F.col("l_linenumber") * o) % 60_001 - 30_000
+    lines = spark.read.parquet(f"{d}/lineitem.parquet").select(F.col("l_orderkey").cast("long").alias("k"), F.col("l_linenumber").cast("long").alias("l_linenumber"), F.col("l_quantity").cast("long").alias("q"))
+    det = lines.join(n.nodes.select("k", "x", "y"), "k").select("k", (F.col("k") * 10 + F.col("l_linenumber")).alias("m_id"), (F.col("x") + shift(1237, 811)).alias("x"), (F.col("y") + shift(2179, 433)).alias("y"))
+    s = n.points()
+    best = exam.near(det, s, match.DELTA, ["k"]).groupBy("k", "m_id").agg(F.min(F.struct("d2", "s_id")).alias("n"))
+    hit = best.select("k", F.col("n.s_id").alias("s_id")).join(s.select("s_id", "degree"), "s_id")
+    return hit.groupBy("degree").agg(F.count("*").alias("detections"), F.count_if(F.col("s_id") == F.col("k")).alias("own"), F.count_distinct("s_id").alias("points"))

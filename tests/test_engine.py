@@ -63,7 +63,34 @@ def test_vote_loses_nothing(spark):
     s = images(spark, pts)
     p = Pruners(degree=False, bearings=False)
     key = lambda df: sorted(map(tuple, df.collect()))
-    assert key(match.with_scale(m, s, pruners=p)) == key(match.with_scale(m, s, pruners=p, prefilter=None)) != []
+    every = key(match.with_scale(m, s, pruners=p, prefilter=None))
+    assert every != [] and all(key(match.with_scale(m, s, pruners=p, prefilter=f)) == every for f in ("tiles", "vote"))
+
+
+def test_tiles_find_far_apart_maps_under_every_condition(spark):
+    rnd = random.Random(17)
+    rows = [(i, rnd.randrange(9_000_000), rnd.randrange(9_000_000), rnd.choice([3, 4]), 1 << rnd.randrange(24) | 1 << rnd.randrange(24)) for i in range(900)]
+    s = spark.createDataFrame(rows, IMG)
+    m = spark.createDataFrame(
+        [(k, i, (x + rnd.randint(-9000, 9000)) // 2, -(y + rnd.randint(-9000, 9000)) // 2, d, a, 2000) for k, (lo, hi) in enumerate(((0, 3), (5, 9))) for i, x, y, d, a in rows if lo * 10**6 <= x < (lo + 1.5) * 10**6 and y < 3 * 10**6], MAP)
+    key = lambda df: sorted(map(tuple, df.collect()))
+    for p in (Pruners(), Pruners(degree_slack=1, bearing_sectors=2, bearings_missing=1), Pruners(bearings=False)):
+        got = key(match.with_scale(m, s, pruners=p))
+        assert got == key(match.with_scale(m, s, pruners=p, prefilter="vote")) and {r[0] for r in got} == {0, 1}
+
+
+def test_loosened_bearings(spark):
+    rnd = random.Random(19)
+    rows = [(sum(1 << rnd.randrange(24) for _ in range(3)) & 0xFFFFFF, sum(1 << rnd.randrange(24) for _ in range(3)) & 0xFFFFFF) for _ in range(300)]
+
+    def fits(a, b, sectors, missing):
+        of = lambda v: [i for i in range(24) if v >> i & 1]
+        gap = lambda i, j: min((i - j) % 24, (j - i) % 24)
+        return all(sum(all(gap(i, j) > sectors for j in of(y)) for i in of(x)) <= missing for x, y in ((a, b), (b, a)))
+
+    for sectors, missing in ((1, 0), (2, 0), (1, 1), (3, 2)):
+        got = spark.createDataFrame(rows, "a long, b long").select("a", "b", exprs.bearings_agree("a", "b", sectors, missing).alias("ok")).collect()
+        assert all(r.ok == fits(r.a, r.b, sectors, missing) for r in got)
 
 
 def test_degenerate_inputs(spark):
@@ -94,6 +121,56 @@ def test_unknown_scale_finds_the_planted_transformation(spark):
     assert best.matched == 30 and abs(best.sx - 4) < 0.05 and abs(best.sy - 4) < 0.05
 
 
+def test_unknown_scale_of_many_maps_at_once(spark):
+    rnd = random.Random(23)
+    pts = [(i * 120_000 + rnd.randint(-40_000, 40_000), j * 120_000 + rnd.randint(-40_000, 40_000)) for i in range(10) for j in range(10)]
+    pick = {1: (pts[:34], 4000), 2: (pts[50:90], 2500), 3: ([(rnd.randrange(10**6), rnd.randrange(10**6)) for _ in range(60)], 3000)}
+    rows = [(k, i, x * 1000 // mpp, -y * 1000 // mpp, 3, 1, mpp) for k, (p, mpp) in pick.items() for i, (x, y) in enumerate(p)]
+    m, s = spark.createDataFrame(rows, MAP), images(spark, pts)
+    p = Pruners(degree=False, bearings=False)
+    best = {r.map_id: r for r in pyramid.best_unknown(m.where("map_id < 3"), s, pruners=p).collect()}
+    assert {k: round(r.sx, 1) for k, r in best.items()} == {1: 4.0, 2: 2.5}
+    alone = pyramid.best_unknown(m.where("map_id = 2"), s, pruners=p).first()
+    assert (alone.sx, alone.matched) == (best[2].sx, best[2].matched)
+    near = pyramid.match_unknown(m.where("map_id = 1"), s, pruners=p, scale_within=0.05).collect()
+    assert near and all(abs(r.sx - 4) <= 0.2 and abs(r.sy - 4) <= 0.2 for r in near)
+    known = spark.createDataFrame([(1, True), (2, False)], "map_id int, scale_known boolean")
+    got = pyramid.guided(m.where("map_id < 3"), s, known, pruners=p).groupBy("map_id").count().collect()
+    assert {r.map_id: r["count"] for r in got} == {1: 34, 2: 40}
+
+
+def test_pyramid_of_clustered_points_has_small_cells(spark):
+    rnd = random.Random(29)
+    pts = [(rnd.randrange(10**6) + far, rnd.randrange(10**6)) for far in (0, 10**10) for _ in range(200)]
+    cells, k, _ = pyramid.build(images(spark, pts))
+    assert k > pyramid.depth(400, 10) and max(r["count"] for r in cells.groupBy("code").count().collect()) < 100
+
+
+def test_swapped_sides_turn_back(spark):
+    rnd = random.Random(31)
+    rows = [(1, i, rnd.randrange(10**6), rnd.randrange(10**6)) for i in range(20)]
+    pts = spark.createDataFrame([(*r, 2 * r[2] + 5, 3 * r[3] - 7) for r in rows], "map_id int, p_id long, x long, y long, u long, v long")
+    back = warp.swap_sides(pts)
+    moved = warp.warp_points(back.select("map_id", "p_id", "x", "y"), warp.coefficients(triangulate.delaunay(back)), ["map_id"]).collect()
+    assert len(moved) == 20 and all(abs(r.wx - rows[r.p_id][2]) <= 1 and abs(r.wy - rows[r.p_id][3]) <= 1 for r in moved)
+
+
+def test_length_shares_of_known_offsets(spark):
+    seg = "seg_id long, ax long, ay long, bx long, by long"
+    ref = spark.createDataFrame([(1, 0, 0, 400_000, 0)], seg)
+    conf = spark.createDataFrame([(1, 0, 3_000, 300_000, 3_000), (2, 0, 10_000, 100_000, 10_000)], seg)
+    got = {r.x_mm: r.share for r in ev.positional_length(conf.withColumn("piece", F.lit(0)), ref).collect()}
+    assert (got[3600], got[7200], got[10800], got[None]) == (0.75, 0.75, 1.0, 0.0)
+
+
+def test_whole_chain_improves_roads(spark):
+    from conflate.plans import geometry
+
+    ref, before, after = geometry.conflated_maps(spark, "/root/testdata/sf0.01")
+    shares = {n: {r.x_mm: r.share for r in ev.positional_length(ev.split_segments(x, 30_000), ref).collect()} for n, x in (("before", before), ("after", after))}
+    assert shares["after"][10800] > 0.95 > shares["before"][10800] and ref.count() > 500
+
+
 def test_delaunay_circles_are_empty_and_counts_fit():
     rnd = random.Random(5)
     for n in (3, 4, 10, 60):
