@@ -170,7 +170,7 @@ def slot_ranges(bins: list[tuple[int, list[int]]]) -> list[tuple[int, int, int,
     return out
 
 
-def pack(pieces: DataFrame, room: int = 2048, per_group: int = 10_000) -> DataFrame:
+def pack(pieces: DataFrame, room: int = 2048, per_group: int = 1_000) -> DataFrame:
     """Place every row of ``pieces(.., length)``: adds ``sequence_id`` and ``offset``.
 
     The driver sees one count for each length (at most ``room`` rows) and plans bins on the
