@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from conflate.functions.exprs import around
+from conflate.functions.exprs import SECTORS, around, sector
 from conflate.operators.components import connected_components
 from conflate.plans.materialize import materialize
 
@@ -100,3 +100,24 @@ def linear_components(ink: DataFrame, max_box: int = 6) -> DataFrame:
     c = components(ink)
     big = c.groupBy("component").agg((F.max("px") - F.min("px")).alias("w"), (F.max("py") - F.min("py")).alias("h")).where(F.greatest("w", "h") >= max_box)
     return c.join(big, "component", "left_semi").select("px", "py")
+
+
+def junctions(ink: DataFrame, radius: int = 4) -> DataFrame:
+    """Road crossings of a thin line image: ``j_id, x, y`` (pixels) ``, degree, mask``.
+
+    Corner pixels that touch are one crossing, at their mean place. Its roads are where ink meets the square ring of ``radius`` pixels about it, as
+    sectors of direction; neighbouring sectors are one road. Places with fewer than three roads are bends, not crossings.
+    """
+    hits = components(corners(ink).select("px", "py"))
+    mid = hits.groupBy("component").agg(F.round(F.avg("px")).cast("long").alias("x"), F.round(F.avg("py")).cast("long").alias("y")).withColumnRenamed("component", "j_id")
+    ring = [(i, j) for i in range(-radius, radius + 1) for j in range(-radius, radius + 1) if max(abs(i), abs(j)) == radius]
+    spread = mid.withColumn("o", F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i, j in ring])))
+    spread = spread.select("j_id", "x", "y", (F.col("x") + F.col("o.i")).alias("px"), (F.col("y") + F.col("o.j")).alias("py"), sector("o.i", "o.j").alias("way"))
+    seen = spread.join(ink.select("px", "py").distinct(), ["px", "py"]).groupBy("j_id", "x", "y").agg(F.bit_or(F.expr("shiftleft(1L, way)")).alias("mask"))
+    begins = F.col("mask").bitwiseAND(F.lit((1 << SECTORS) - 1) - F.shiftleft("mask", 1).bitwiseOR(F.shiftright("mask", SECTORS - 1)).bitwiseAND(F.lit((1 << SECTORS) - 1)))
+    return seen.withColumn("degree", F.bit_count(begins)).where("degree >= 3").select("j_id", "x", "y", "degree", "mask")
+
+
+def scan(ink: DataFrame, passes: int = 2, max_box: int = 6, radius: int = 4) -> DataFrame:
+    """From a map's ink to its crossings: text goes, gaps in strokes close, strokes thin to lines, corners become points."""
+    return junctions(materialize(thin(materialize(close(linear_components(ink, max_box)), "closed"), passes), "lines"), radius)

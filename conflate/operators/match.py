@@ -61,13 +61,29 @@ def vote(cands: DataFrame, m: DataFrame, s: DataFrame, alpha: float, delta: int)
     return placed.join(full.select("map_id", "cx", "cy"), ["map_id", "cx", "cy"], "left_semi").drop("cx", "cy")
 
 
-def tile_candidates(m: DataFrame, s: DataFrame, alpha: float, delta: int, pruners: Pruners = Pruners()) -> DataFrame:
+def rare_points(m: DataFrame, s: DataFrame, alpha: float, pruners: Pruners = Pruners()) -> DataFrame:
+    """The map points with the fewest possible partners, one more than alpha lets a map miss: ``map_id, m_id``.
+
+    An accepted shift matches one of them at least, so to start from these alone loses no place. Partners are counted by kind
+    of point, not by pairs.
+    """
+    cols = ["degree", "mask", *(["label"] if pruners.label else [])]
+    kinds = lambda p: p.groupBy(*cols).agg(F.count("*").alias("n"))
+    fit = F.broadcast(kinds(m).drop("n")).alias("m").join(kinds(s).alias("s"), point_condition(pruners)).groupBy(*[F.col(f"m.{c}").alias(c) for c in cols]).agg(F.sum("s.n").alias("n"))
+    each = m.join(fit, cols, "left").join(F.broadcast(sizes(m)), "map_id")
+    r = F.row_number().over(Window.partitionBy("map_id").orderBy(F.coalesce("n", F.lit(0)), "m_id"))
+    return each.withColumn("r", r).where(F.col("r") * 1_000_000 <= F.col("m_size") * (1_000_000 - round(alpha * 1_000_000)) + 1_000_000).select("map_id", "m_id")
+
+
+def tile_candidates(m: DataFrame, s: DataFrame, alpha: float, delta: int, pruners: Pruners = Pruners(), origins: DataFrame | None = None) -> DataFrame:
     """Candidates that bring enough map points within delta of an image point, by tiles of the space of shifts: ``map_id, tx, ty``, each once.
 
     An image point goes to the tiles in which its shifts to a map's points can lie, two to four for each map, so what moves is the image points and not
     their pairs with map points. A tile's votes are counted in one small array, together with a border of one cell; candidates
-    with votes enough are counted again by exact distances, which lie in the nine cells around them.
+    with votes enough are counted again by exact distances, which lie in the nine cells around them. Candidates start from the map points of
+    ``origins(map_id, m_id)``, or from all.
     """
+    m = m.withColumn("origin", F.lit(True)) if origins is None else m.join(origins.withColumn("o", F.lit(True)), ["map_id", "m_id"], "left").withColumn("origin", F.coalesce("o", F.lit(False))).drop("o")
     size = TILE * delta
     label = ["label"] if pruners.label else []
     cols = ["degree", "mask", *label]
@@ -75,9 +91,9 @@ def tile_candidates(m: DataFrame, s: DataFrame, alpha: float, delta: int, pruner
     reach = lambda c, g: F.explode(F.sequence(cell(F.col(c) - F.col(f"hi_{g}") - delta, size), cell(F.col(c) - F.col(f"lo_{g}") + delta, size)))
     placed = s.select("x", "y", *cols).crossJoin(boxes).withColumn("u", reach("x", "gx")).withColumn("v", reach("y", "gy"))
     points = placed.groupBy("map_id", "u", "v").agg(F.collect_list(F.struct("x", "y", *cols)).alias("s"))
-    maps = m.groupBy("map_id").agg(F.collect_list(F.struct("gx", "gy", *cols)).alias("m"))
+    maps = m.groupBy("map_id").agg(F.collect_list(F.struct("gx", "gy", "origin", *cols)).alias("m"))
     each = lambda a, names: [F.col(f"{a}.{c}").alias(f"{a}_{c}") for c in names]
-    groups = points.join(maps, "map_id").select("map_id", "u", "v", *each("m", ["gx", "gy", *cols]), *each("s", ["x", "y", *cols]))
+    groups = points.join(maps, "map_id").select("map_id", "u", "v", *each("m", ["gx", "gy", "origin", *cols]), *each("s", ["x", "y", *cols]))
     ppm = round(alpha * 1_000_000)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -90,7 +106,7 @@ def tile_candidates(m: DataFrame, s: DataFrame, alpha: float, delta: int, pruner
                 rows = votes[:-2] + votes[1:-1] + votes[2:]
                 nine = rows[:, :-2] + rows[:, 1:-1] + rows[:, 2:]
                 own = near & (cx >= 1) & (cx <= TILE) & (cy >= 1) & (cy <= TILE)
-                a, b = np.nonzero(own)
+                a, b = np.nonzero(own & r.m_origin.astype(bool)[:, None])
                 enough = nine[cx[a, b] - 1, cy[a, b] - 1] * 1_000_000 >= len(r.m_gx) * ppm
                 a, b = a[enough], b[enough]
                 fit = points_alike(pruners, {c: getattr(r, f"m_{c}")[a] for c in cols}, {c: getattr(r, f"s_{c}")[b] for c in cols})
@@ -118,17 +134,21 @@ def tile_candidates(m: DataFrame, s: DataFrame, alpha: float, delta: int, pruner
 
 
 def with_scale(
-    m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, pruners: Pruners = Pruners(), prefilter: str | None = "tiles", count_mode: str = "one_to_one"
+    m: DataFrame, s: DataFrame, alpha: float = ALPHA, delta: int = DELTA, pruners: Pruners = Pruners(), prefilter: str | None = "tiles", count_mode: str = "one_to_one",
+    order: str | None = None,
 ) -> DataFrame:
     """Accepted shifts of maps whose scale is known: ``map_id, tx, ty, n_m, n_s, sse, matched, m_size``.
 
     ``prefilter`` counts votes by tiles of shifts, by one aggregation over all pairs (``vote``), or not at all (None); all accept the same.
+    ``order="rare_first"`` starts from the map points with the fewest partners only: fewer shifts, no fewer places.
     """
+    if order not in (None, "rare_first") or order and prefilter != "tiles":
+        raise ValueError("order is None, or rare_first with tiles")
     if prefilter not in ("tiles", "vote", None):
         raise ValueError("prefilter is tiles, vote or None")
     g = to_ground(m)
     if prefilter == "tiles":
-        cands = tile_candidates(g, s, alpha, delta, pruners)
+        cands = tile_candidates(g, s, alpha, delta, pruners, rare_points(g, s, alpha, pruners) if order else None)
     else:
         cands = shift_candidates(g, s, pruners)
         cands = vote(cands, g, s, alpha, delta) if prefilter else cands

@@ -95,7 +95,22 @@ def overlay(target: DataFrame, source: DataFrame, coef: DataFrame, opacity: floa
 
     ``coef(img_id, a..f)`` maps target to source pixels. Target pixels whose source lies outside keep their value.
     """
-    want = target.join(coef, "img_id").withColumn("qx", F.floor(F.col("a") * F.col("px") + F.col("b") * F.col("py") + F.col("c") + 0.5)).withColumn(
+    return _blend(target.join(coef, "img_id"), source, opacity)
+
+
+def overlay_triangles(target: DataFrame, source: DataFrame, tri: DataFrame, opacity: float = 0.5, size: int = 240) -> DataFrame:
+    """As ``overlay``, with one transformation for each triangle: ``tri`` has ``img_id``, corners in target pixels and coefficients.
+
+    Target pixels outside all triangles keep their value.
+    """
+    at = target.select("img_id", F.col("px").cast("long").alias("x"), F.col("py").cast("long").alias("y"), "v")
+    inside = locate(at, tri, ["img_id"], size).withColumnsRenamed({"x": "px", "y": "py"})
+    rest = target.join(inside.select("img_id", "px", "py"), ["img_id", "px", "py"], "left_anti").select("img_id", "px", "py", "v")
+    return _blend(inside, source, opacity).union(rest)
+
+
+def _blend(want: DataFrame, source: DataFrame, opacity: float) -> DataFrame:
+    want = want.withColumn("qx", F.floor(F.col("a") * F.col("px") + F.col("b") * F.col("py") + F.col("c") + 0.5)).withColumn(
         "qy", F.floor(F.col("d") * F.col("px") + F.col("e") * F.col("py") + F.col("f") + 0.5)
     )
     src = source.select("img_id", F.col("px").cast("long").alias("qx"), F.col("py").cast("long").alias("qy"), F.col("v").alias("w"))

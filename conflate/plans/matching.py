@@ -219,6 +219,25 @@ def q_scale_only(spark, d):
     return match.with_scale(m.where(F.col("map_id") == ONE), s, pruners=Pruners(degree=False, bearings=False)).select(*_OKCOLS.split(", "))
 
 
+@query("q_label_match", f"{_P}, {t.shifts(f'map_id = {ONE}', 'm.degree = s.degree and ' + t.agree('m.mask', 's.mask') + ' and m.label = s.label')} select {_OKCOLS} from ok")
+def q_label_match(spark, d):
+    """Known scale with directions and street names."""
+    _, m, s = world(spark, d)
+    return match.with_scale(m.where(F.col("map_id") == ONE), s, pruners=Pruners(label=True)).select(*_OKCOLS.split(", "))
+
+
+_RARE = f"{_OK1}, pc as (select m.m_id, count(s.s_id) as n from m left join img s on s.area = m.area and m.degree = s.degree and {t.agree('m.mask', 's.mask')} group by m.m_id), " \
+    "first as (select m_id from (select m_id, row_number() over (order by n, m_id) as r from pc) where r * 1000000 <= (select count(*) from m) * 300000 + 1000000), " \
+    "rc as (select distinct tx, ty from every where fit and m_id in (select m_id from first))"
+
+
+@query("q_rare_first_match", _RARE + f" select {_OKCOLS} from ok semi join rc using (tx, ty)")
+def q_rare_first_match(spark, d):
+    """Known scale, starting from the map points with the fewest possible partners."""
+    _, m, s = world(spark, d)
+    return match.with_scale(m.where(F.col("map_id") == ONE), s, order="rare_first").select(*_OKCOLS.split(", "))
+
+
 def _sweep(name: str, size: int, pruners: Pruners = Pruners(), cond: str | None = None) -> None:
     src = _P.replace("img as (select 1 as area, s_id, x, y, degree, mask, label from c_pts)", f"img as (select 1 as area, s_id, x, y, degree, mask, label from c_pts order by s_id limit {size})")
 

@@ -240,6 +240,36 @@ def q_detection_pr(spark, d):
     return ev.detection_pr(found, truth, 12_000, ("map_id",))
 
 
+def scanned(spark, d) -> DataFrame:
+    """Crossings that scanning finds in the drawn road image with text blobs."""
+    road, text = _drawn(spark, d)
+    return ms.scan(road.union(text).distinct())
+
+
+@query("q_scan_points")
+def q_scan_points(spark, d):
+    """Crossings read from the drawn map by the whole scan: pixel, number of roads and their directions."""
+    return scanned(spark, d).select("x", "y", "degree", "mask")
+
+
+@query("q_scan_accuracy")
+def q_scan_accuracy(spark, d):
+    """Precision and recall of the scanned crossings within five pixels of the true ones."""
+    found = scanned(spark, d).select(F.col("j_id").alias("f_id"), "x", "y")
+    truth = network(spark, d).points().select(F.col("s_id").alias("t_id"), cell("x", 10_000).alias("x"), cell("y", 10_000).alias("y"))
+    return ev.detection_pr(found, truth, 5)
+
+
+@query("q_overlay_triangles")
+def q_overlay_triangles(spark, d):
+    """Each patch overlaid by a copy of itself that five control points distort, each triangle by its own transformation."""
+    p = _patches(spark, d).select(F.col("vec_id").alias("img_id"), "px", "py", "v")
+    ctl = [(1, 0, 0, 0, 0, 0), (1, 1, 7, 0, 7, 0), (1, 2, 0, 7, 0, 7), (1, 3, 7, 7, 7, 7), (1, 4, 3, 4, 5, 3)]
+    tri = warp.coefficients(tr.delaunay(spark.createDataFrame(ctl, "map_id int, p_id long, x long, y long, u long, v long"))).drop("map_id")
+    each = p.select("img_id").distinct().crossJoin(F.broadcast(tri))
+    return warp.overlay_triangles(p, p, each).select("img_id", "px", "py", F.round("v", 6).alias("v"))
+
+
 # ---------------------------------------------------------------- exchange
 
 @query("q_geojson", _C + " select s_id, '{\"type\":\"Feature\",\"id\":' || s_id || ',\"geometry\":{\"type\":\"Point\",\"coordinates\":[' || x || ',' || y || ']}}' as feature from c_pts")

@@ -79,6 +79,36 @@ def test_tiles_find_far_apart_maps_under_every_condition(spark):
         assert got == key(match.with_scale(m, s, pruners=p, prefilter="vote")) and {r[0] for r in got} == {0, 1}
 
 
+def test_rare_points_lose_no_place(spark):
+    rnd = random.Random(37)
+    pts = [(i * 120_000 + rnd.randint(-30_000, 30_000), j * 120_000 + rnd.randint(-30_000, 30_000)) for i in range(12) for j in range(12)]
+    kinds = [(rnd.choice([3, 3, 3, 4, 5]), 1 << rnd.randrange(24)) for _ in pts]
+    s = spark.createDataFrame([(i, *p, *k) for i, (p, k) in enumerate(zip(pts, kinds, strict=True))], IMG)
+    m = spark.createDataFrame([(1, i, (pts[i][0] + rnd.randint(-5000, 5000)), -(pts[i][1] + rnd.randint(-5000, 5000)), *kinds[i], 1000) for i in range(30, 70)], MAP)
+    every, few = match.with_scale(m, s).collect(), match.with_scale(m, s, order="rare_first").collect()
+    assert set(few) < set(every) and match.rare_points(match.to_ground(m), s, 0.7).count() == 13
+    assert all(any(abs(a.tx - b.tx) <= 60_000 and abs(a.ty - b.ty) <= 60_000 for b in few) for a in every)
+
+
+def test_scan_finds_drawn_crossings(spark):
+    ink = {(x, 50 + t) for x in range(100) for t in (0, 1, 2)} | {(30 + t, y) for y in range(100) for t in (0, 1, 2)} | {(70 + t, y) for y in range(50) for t in (0, 1, 2)}
+    ink -= {(12, 50), (12, 51), (12, 52)}  # a gap that closing mends
+    ink |= {(80 + i, 80 + j) for i in range(3) for j in range(2)}  # text
+    got = mapscan.scan(spark.createDataFrame(sorted(ink), "px long, py long"), passes=3).collect()
+    assert sorted((r.degree, abs(r.x - 31) <= 3 or abs(r.x - 71) <= 3, abs(r.y - 51) <= 3) for r in got) == [(3, True, True), (4, True, True)]
+    four = next(r for r in got if r.degree == 4)
+    assert all(any(four.mask >> ((a + o) % 24) & 1 for o in (-1, 0)) for a in (0, 6, 12, 18))
+
+
+def test_triangle_overlay_of_one_affine_equals_the_plain_one(spark):
+    px = spark.createDataFrame([(1, i, j, float(10 * i + j)) for i in range(8) for j in range(8)], "img_id int, px long, py long, v double")
+    ctl = spark.createDataFrame([(1, k, x, y, x + 1, 7 - y) for k, (x, y) in enumerate(((0, 0), (7, 0), (0, 7), (7, 7), (3, 4)))], "map_id int, p_id long, x long, y long, u long, v long")
+    tri = warp.coefficients(triangulate.delaunay(ctl)).withColumnRenamed("map_id", "img_id")
+    one = spark.createDataFrame([(1, 1.0, 0.0, 1.0, 0.0, -1.0, 7.0)], "img_id int, a double, b double, c double, d double, e double, f double")
+    key = lambda df: sorted((r.px, r.py, round(r.v, 6)) for r in df.collect())
+    assert key(warp.overlay_triangles(px, px, tri, 0.25)) == key(warp.overlay(px, px, one, 0.25))
+
+
 def test_loosened_bearings(spark):
     rnd = random.Random(19)
     rows = [(sum(1 << rnd.randrange(24) for _ in range(3)) & 0xFFFFFF, sum(1 << rnd.randrange(24) for _ in range(3)) & 0xFFFFFF) for _ in range(300)]
