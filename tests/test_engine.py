@@ -1,7 +1,9 @@
 """Worked examples, properties against brute force, and edge cases of the conflation engine."""
 
+import collections
 import math
 import random
+import struct
 
 import pytest
 from pyspark.sql import functions as F
@@ -11,6 +13,7 @@ from conflate.operators import evaluate as ev
 from conflate.operators import exam, imagery, mapscan, match, pyramid, roadnet, triangulate, warp
 from conflate.operators.components import connected_components
 from conflate.operators.prune import Pruners
+from conflate.sources import io
 from conflate.streaming import detections
 
 DATA = "/root/testdata/sf0.001"
@@ -289,6 +292,73 @@ def test_intersections_skip_segments_of_no_length(spark):
     assert [(x.s_id, x.degree, x.bearings) for x in r] == [(0, 3, [0, 6, 12])]
 
 
+def test_randomised_search_tries_some_pairs_of_the_exhaustive_one(spark):
+    rnd = random.Random(43)
+    pts = [(rnd.randrange(3_000_000), rnd.randrange(3_000_000)) for _ in range(10)]
+    m, s = maps(spark, pts[:4]), images(spark, pts)
+    every, some = (pyramid.exhaustive(m, s, alpha=1.0, count_mode="one_to_one", trials=n).collect() for n in (None, 2))
+    assert {(r.m1, r.m2) for r in every} == {(a, b) for a in range(4) for b in range(a + 1, 4)}
+    assert set(some) < set(every) and len({(r.m1, r.m2) for r in some}) == 2
+    assert all((r.s1, r.s2) == (r.m1, r.m2) for r in every)
+
+
+def test_template_search_near_and_over_the_whole_image(spark):
+    pts = spark.createDataFrame([(1, [0, 6, 12], 48, 51), (2, [3, 9, 18, 21], 91, 38)], "s_id long, bearings array<int>, px long, py long")
+    true = {1: (50, 50), 2: (90, 40)}
+    tmpl = imagery.cross_template(pts)
+    ink = spark.createDataFrame(sorted({(true[r.s_id][0] + r.i, true[r.s_id][1] + r.j) for r in tmpl.collect()}), "px long, py long")
+    for radius in (3, None):
+        assert {r.s_id: (r.dx, r.dy, r.score) for r in imagery.match_template(pts, ink, tmpl, radius).collect()} == {1: (2, -1, 1.0), 2: (-1, 2, 1.0)}
+    px = lambda t: {tuple(r) for r in t.collect()}
+    thin, wide, square = px(tmpl), px(imagery.cross_template(pts, width=1)), px(imagery.cross_template(pts, use_direction=False))
+    assert wide == {(k, i + a, j + b) for k, i, j in thin for a in (-1, 0, 1) for b in (-1, 0, 1)} and thin <= square and len(square) == 2 * 81
+    assert all(r.score < 1 for r in imagery.match_template(pts, ink, imagery.cross_template(pts, use_direction=False)).collect())
+
+
+def test_vector_data_moves_towards_the_image(spark):
+    from conflate.plans import media
+    from conflate.sources.fixtures import distort, network
+
+    n = network(spark, DATA)
+    true = {r.s_id: (r.x, r.y) for r in n.points().collect()}
+    off = lambda k, x, y: abs(x - true[k][0]) + abs(y - true[k][1])
+    before = {r.a: off(r.a, r.ax, r.ay) for r in distort(n.segments, n.columns).collect() if r.a in true}
+    after = {r.s_id: off(r.s_id, r.wx, r.wy) for r in media.q_vector_conflated(spark, DATA).collect()}
+    both = before.keys() & after.keys()
+    assert len(both) > 20 and sum(after[k] for k in both) * 10 < sum(before[k] for k in both)
+
+
+def test_points_by_cell_are_read_by_range(spark, tmp_path):
+    rnd = random.Random(47)
+    cells, k, _ = pyramid.build(images(spark, [(rnd.randrange(10**6), rnd.randrange(10**6)) for _ in range(300)]))
+    want = [(r.code, r.s_id) for r in cells.collect()]
+    io.save_points(cells, str(tmp_path / "cells"), 1, k)
+    for lo, hi in ((0, 4**k - 1), (3, 9), (5, 5), (4 ** (k - 1), 2 * 4 ** (k - 1) - 1)):
+        got = io.load_cells(spark, str(tmp_path / "cells"), lo, hi, 1, k)
+        assert sorted((r.code, r.s_id) for r in got.collect()) == sorted(p for p in want if lo <= p[0] <= hi)
+
+
+def test_wkb_of_points(spark):
+    got = io.to_wkb(spark.createDataFrame([(1, 1, 2), (2, -3, 0)], "s_id long, x long, y long")).collect()
+    assert bytes(got[0].wkb).hex() == "0101000000000000000000f03f0000000000000040"
+    assert struct.unpack("<BIdd", bytes(got[1].wkb)) == (1, 1, -3.0, 0.0)
+
+
+def test_quantile_preview_against_sorted_values(spark):
+    from conflate.plans import media
+
+    values, nodes = collections.defaultdict(list), collections.defaultdict(set)
+    for r in spark.read.parquet(f"{DATA}/events.parquet").select("event_type", "user_id", "value").collect():
+        values[r.event_type].append(r.value)
+        nodes[r.event_type].add(r.user_id)
+    got = media.q_residual_quantiles(spark, DATA).collect()
+    assert {r.event_type for r in got} == set(values)
+    for r in got:
+        v, n = sorted(values[r.event_type]), len(values[r.event_type])
+        assert (r.median, r.p95) == (v[math.ceil(n * 0.5) - 1], v[math.ceil(n * 0.95) - 1])
+        assert abs(r.nodes - len(nodes[r.event_type])) <= 0.15 * len(nodes[r.event_type])
+
+
 def test_sql_functions(spark):
     sqlfuncs.register(spark)
     r = spark.sql("select cell_depth(1059, 10) as d, angle_diff(350, 10) as a, cell_id(-1, 10) as c, bearing_deg(0, -1) as b").first()
