@@ -123,7 +123,7 @@ def delaunay(points: DataFrame, key: str = "map_id") -> DataFrame:
 def delaunay_by_joins(points: DataFrame) -> DataFrame:
     """Triangles of a few points by definition: counter-clockwise triples whose circle holds no other point.
 
-    Cubic in the number of points; meant as a check of ``delaunay`` and for a dozen points.
+    Of the fourth power in the number of points; meant as a check of ``delaunay`` and for the points of one map.
     """
     cols = ["p_id", "x", "y", "u", "v"]
     p = [points.select(*[F.col(c).alias(f"{c[0]}{i}") for c in cols]) for i in range(3)]

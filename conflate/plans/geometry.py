@@ -221,13 +221,13 @@ def q_pyramid_known_scale(spark, d):
 
 
 def _controls(spark: SparkSession, d: str) -> DataFrame:
-    """Fourteen control points of one map: its first true pairs."""
+    """Control points of one map: all its true pairs."""
     m, s = one_map(spark, d)
     pairs = m.where("m_id >= 0").join(s.select(F.col("s_id").alias("m_id"), "x", "y"), "m_id")
-    return pairs.select(F.col("m_id").alias("p_id"), F.col("gx").alias("x"), F.col("gy").alias("y"), F.col("x").alias("u"), F.col("y").alias("v")).orderBy("p_id").limit(14)
+    return pairs.select(F.col("m_id").alias("p_id"), F.col("gx").alias("x"), F.col("gy").alias("y"), F.col("x").alias("u"), F.col("y").alias("v"))
 
 
-_CP = _ONE + ", cp as (select m_id as p, gx as x, gy as y, s.x as u, s.y as v from m join img s on s.s_id = m.m_id order by m_id limit 14), " \
+_CP = _ONE + ", cp as (select m_id as p, gx as x, gy as y, s.x as u, s.y as v from m join img s on s.s_id = m.m_id), " \
     "tri as (select a.p as p0, b.p as p1, c.p as p2, a.x as x0, a.y as y0, b.x as x1, b.y as y1, c.x as x2, c.y as y2, a.u as u0, a.v as v0, b.u as u1, b.v as v1, c.u as u2, c.v as v2 from cp a, cp b, cp c " \
     "where a.p < b.p and a.p < c.p and b.p <> c.p and (b.x - a.x) * (c.y - a.y) - (b.y - a.y) * (c.x - a.x) > 0), " \
     "dl as (select * from tri where not exists (select 1 from cp q where " \
