@@ -456,6 +456,33 @@ def test_repeated_lines_and_second_copies(spark):
     assert {r.doc_id for r in rows} == set(range(14)) and uncovered_runs(texts, rows) == []
 
 
+def test_frequent_runs_and_blocks_against_brute_force(spark):
+    rnd = random.Random(41)
+    rows = [(7, d, b) for d in (3, 5) for b in range(40)] + [(rnd.randrange(8), rnd.randrange(1, 6), rnd.randrange(60)) for _ in range(150)]
+    df = spark.createDataFrame([(r * 11, d, b) for r, d, b in rows], "run long, doc_id long, begin int")
+    ends, met = {}, collections.defaultdict(set)
+    for r, d, b in rows:
+        lo, hi = ends.get(r, ((d, b), (d, b)))
+        ends[r] = min(lo, (d, b)), max(hi, (d, b))
+    for r, d, b in rows:
+        lo, hi = ends[r]
+        if lo[0] != hi[0]:
+            o = hi if d == lo[0] else lo
+            met[d, o[0]].add((b, o[1]))
+    want = set()
+    for (d, o), places in met.items():
+        islands = []
+        for b, q in sorted(places):
+            if islands and b - islands[-1][-1][0] <= 1:
+                islands[-1].append((b, q))
+            else:
+                islands.append([(b, q)])
+        want |= {(d, i[0][0], i[-1][0] + 50, o, min(q for _, q in i), max(q for _, q in i) + 50) for i in islands}
+    for block in (1, 7, substring_dedup.BLOCK):
+        got = substring_dedup.equal_passages(df, 50, block).collect()
+        assert {tuple(r)[:6] for r in got} == want and len(got) == len(want)
+
+
 def test_fuzzy_passages_are_found(spark):
     """Passages of 70 words of which every copy has its own five changes, in families of two to twelve: recall over copies."""
     rnd = random.Random(33)
