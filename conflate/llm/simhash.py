@@ -13,13 +13,14 @@ from pyspark.sql import functions as F
 
 from conflate.llm.text import table, words_of
 from conflate.operators.components import connected_components
-from conflate.plans.materialize import materialize
+from conflate.plans.materialize import discard, materialize
 
 TILE_ROWS = 1_000_000
 SHORT = 64  # distinct shingles of a text up to which candidates are found exactly
 SET_ROWS = 512  # texts of a group that are compared by their shingle sets at once
 SET_TILES = 12
 SET_GRAMS = 4_000_000  # shingles in a tile of sets
+ORDER_TEXTS, ORDER_GRAMS = 20_000, 200_000  # texts that shingles are counted in, and counts kept, to put rare shingles first
 
 
 def shingle_hashes(words: list[bytes], width: int, seed: int = 42) -> np.ndarray:
@@ -297,6 +298,58 @@ def overlaps(a: list[np.ndarray], b: list[np.ndarray], step: int = 4096) -> np.n
     return out
 
 
+def finer_groups(docs: DataFrame, groups: DataFrame, width: int, least: float) -> DataFrame:
+    """``groups(node, component, size)`` with those over ``SET_ROWS`` texts cut into what their rarest shingles connect.
+
+    Of two texts with a similarity of ``least`` or more each has so many shingles in common with the other that, in any one order of
+    shingles, their first ones meet; so no such pair is cut apart, and texts that meet no other leave. The order is by counts in a sample
+    of texts, shingles unknown to it first, and decides only how fine the cut is, not what is found: groups held together by a
+    few frequent passages fall apart, and no longer grow with all the texts.
+    """
+    groups = materialize(groups, "groups")
+    large = groups.groupBy("component").agg(F.count("*").alias("n")).where(F.col("n") > SET_ROWS).select("component")
+    big = materialize(groups.join(F.broadcast(large), "component"), "large")
+    n = big.count()
+    if not n:
+        discard(big)
+        return groups
+
+    def hashed(text: str | None) -> np.ndarray:
+        return np.unique(shingle_hashes(words_of(text), width))
+
+    def every(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            yield pd.DataFrame({"gram": np.concatenate([hashed(t) for t in f["text"]] or [np.zeros(0, np.uint64)]).view(np.int64)})
+
+    some = big.where(F.pmod(F.xxhash64("node", F.lit(11)), F.lit(-(-n // ORDER_TEXTS))) == 0).select("node")
+    known = docs.select("node", "text").join(F.broadcast(some), "node").select("text").mapInPandas(every, "gram long").groupBy("gram").agg(F.count("*").alias("n"))
+    known = known.where("n > 2").orderBy(F.desc("n"), "gram").limit(ORDER_GRAMS).toPandas().sort_values("gram")
+    grams, counts = known["gram"].to_numpy(np.int64), known["n"].to_numpy(np.int64)
+
+    def firsts(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            out, first = f[["node", "component"]].copy(), []
+            for t in f["text"]:
+                h = hashed(t).view(np.int64)
+                seen = np.zeros(len(h), np.int64)
+                if len(grams):
+                    at = np.minimum(np.searchsorted(grams, h), len(grams) - 1)
+                    seen = np.where(grams[at] == h, counts[at], 0)
+                first.append(h[np.lexsort((h, seen))][: len(h) - math.ceil(least * len(h) - 1e-9) + 1])
+            out["first"] = first
+            yield out
+
+    read = docs.select("node", "text").join(big, "node").select("node", "component", "text").mapInPandas(firsts, "node long, component long, first array<long>")
+    starts = materialize(read.select("node", "component", F.explode("first").alias("gram")), "starts")
+    met = starts.groupBy("component", "gram").agg(F.min("node").alias("dst"), F.max("node").alias("last")).where("dst <> last").drop("last")
+    links = starts.join(met, ["component", "gram"]).where("node <> dst").select(F.col("node").alias("src"), "dst").distinct()
+    cut = connected_components(links)
+    discard(starts)
+    cut = cut.union(cut.select(F.col("component").alias("node"), "component")).distinct()
+    small = groups.join(F.broadcast(large), "component", "left_anti").select("node", "component", "size")
+    return small.union(big.select("node", "size").join(cut, "node").select("node", "component", "size"))
+
+
 def similar_links(docs: DataFrame, groups: DataFrame, width: int, least: float) -> DataFrame:
     """Links between texts of one group whose shingle sets have a Jaccard similarity of ``least`` or more.
 
@@ -358,8 +411,8 @@ def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, ra
 
     Candidates are all pairs whose ``n_words`` x 64-bit fingerprints over distinct ``width``-word shingles differ in
     at most ``radius`` bits, and, where one text has ``SHORT`` shingles or fewer, all pairs that share one of their smallest
-    shingle hashes, which no pair of a similarity of ``least`` fails to do. Candidates only form groups of texts that candidates connect; within a group all
-    pairs are compared by their shingle sets, and those with a similarity of ``least`` or more are linked. So no
+    shingle hashes, which no pair of a similarity of ``least`` fails to do. Candidates only form groups of texts that candidates connect, large
+    ones are cut where no similar pair can be (``finer_groups``), and within a group all pairs are compared by their shingle sets, and those with a similarity of ``least`` or more are linked. So no
     pair that fails the check stands for another. Of each
     component the row with the smallest id stays. Texts that are equal fall
     together first; a null id sorts last.
@@ -379,7 +432,8 @@ def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, ra
     shared = starts.join(first, "gram").where("node <> dst").select(F.col("node").alias("src"), "dst").distinct()
     reached = connected_components(materialize(near_links(lead, radius, n_words).union(equal).union(shared), "links"))
     groups = reached.union(reached.select(F.col("component").alias("node"), "component")).distinct()
-    labels = connected_components(similar_links(keyed, groups.join(texts.select("node", "size"), "node"), width, least))
+    groups = finer_groups(keyed, groups.join(texts.select("node", "size"), "node").select("node", "component", "size"), width, least)
+    labels = connected_components(similar_links(keyed, groups, width, least))
     order = F.struct(F.col("least").isNull().alias("no_id"), F.col("least"), F.col("node"))
     named = texts.join(labels, "node", "left").select("node", order.alias("o"), F.coalesce("component", "node").alias("c"))
     stays = named.groupBy("c").agg(F.min("o").alias("o")).select(F.col("o.node").alias("node"), F.col("o.least").alias("least"))
