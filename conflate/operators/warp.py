@@ -67,10 +67,14 @@ def warp_segments(segments: DataFrame, tri: DataFrame, key: list[str], outside:
 
 
 def global_affine(pairs: DataFrame) -> DataFrame:
-    """One least-squares affine transformation over all pairs ``(x, y, u, v)``: ``a..f``; sums are exact, the solution closed form."""
+    """One least-squares affine transformation over all pairs ``(x, y, u, v)``: ``a..f``; sums are exact, the solution closed form.
+
+    Squares of millimetres over a hundred thousand points exceed 64 bits, so sums are decimals.
+    """
+    whole = lambda c: F.col(c).cast("decimal(18,0)")
     s = pairs.agg(
         F.count("*").cast("double").alias("n"),
-        *[F.sum(F.col(p) if q is None else F.col(p) * F.col(q)).cast("double").alias("s" + p + (q or "")) for p, q in
+        *[F.sum(whole(p) if q is None else whole(p) * whole(q)).cast("double").alias("s" + p + (q or "")) for p, q in
           (("x", None), ("y", None), ("u", None), ("v", None), ("x", "x"), ("x", "y"), ("y", "y"), ("x", "u"), ("y", "u"), ("x", "v"), ("y", "v"))],
     )
     c = lambda p, q: F.col("s" + p + q) - F.col("s" + p) * F.col("s" + q) / F.col("n")

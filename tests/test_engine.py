@@ -13,6 +13,7 @@ from conflate.operators import evaluate as ev
 from conflate.operators import exam, imagery, mapscan, match, pyramid, roadnet, triangulate, warp
 from conflate.operators.components import connected_components
 from conflate.operators.prune import Pruners
+from conflate.plans import matching
 from conflate.sources import io
 from conflate.streaming import detections
 
@@ -396,3 +397,10 @@ def test_entry_imports_and_flagship(spark):
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert e.entry(spark).count() > 0
+
+
+def test_global_affine_of_sums_beyond_64_bits(spark):
+    far = 4_000_000_000
+    rows = [(x * far, y * far, 2 * x * far + 5, 3 * y * far - 7) for x in range(3) for y in range(3)]
+    a, b, _, d, e, _ = warp.global_affine(spark.createDataFrame(rows, "x long, y long, u long, v long")).first()
+    assert [round(v, 6) for v in (a, b, d, e)] == [2, 0, 0, 3]
