@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -111,10 +112,9 @@ def delaunay(points: DataFrame, key: str = "map_id") -> DataFrame:
 
     def run(f: pd.DataFrame) -> pd.DataFrame:
         f = f.sort_values("p_id").drop_duplicates(subset=["x", "y"]).reset_index(drop=True)
-        rows = []
-        for n, t in enumerate(delaunay_of(list(zip(f["x"].tolist(), f["y"].tolist(), strict=True)))):
-            rows.append([f[key].iloc[0], n, *[f[c].iloc[i] for c in ("p_id", "x", "y", "u", "v") for i in t]])
-        return pd.DataFrame(rows, columns=[key, "tri_id", *[f"{c}{i}" for c in "pxyuv" for i in range(3)]])
+        at = np.array(delaunay_of(list(zip(f["x"].tolist(), f["y"].tolist(), strict=True))), np.int64).reshape(-1, 3)
+        corners = {f"{c}{i}": f[name].to_numpy()[at[:, i]] for c, name in zip("pxyuv", ("p_id", "x", "y", "u", "v"), strict=True) for i in range(3)}
+        return pd.DataFrame({key: f[key].iloc[0], "tri_id": np.arange(len(at)), **corners})
 
     cols = ", ".join(f"{c}{i} long" for c in "pxyuv" for i in range(3))
     return points.select(key, "p_id", "x", "y", "u", "v").groupBy(key).applyInPandas(run, f"{key} {kind}, tri_id int, {cols}")
