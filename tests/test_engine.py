@@ -404,3 +404,9 @@ def test_global_affine_of_sums_beyond_64_bits(spark):
     rows = [(x * far, y * far, 2 * x * far + 5, 3 * y * far - 7) for x in range(3) for y in range(3)]
     a, b, _, d, e, _ = warp.global_affine(spark.createDataFrame(rows, "x long, y long, u long, v long")).first()
     assert [round(v, 6) for v in (a, b, d, e)] == [2, 0, 0, 3]
+
+
+def test_ambiguity_counts_places_without_all_pairs(spark, monkeypatch):
+    """A window of a lattice fits as often as brute force says, and no shift is examined that too few points vote for."""
+    monkeypatch.setattr(match, "shift_candidates", None)
+    assert matching.Q["q_ambiguity_unique"](spark, "/root/testdata/sf0.001").first().places == 1
