@@ -13,7 +13,7 @@ from conflate.operators import evaluate as ev
 from conflate.operators import exam, imagery, mapscan, match, pyramid, roadnet, triangulate, warp
 from conflate.operators.components import connected_components
 from conflate.operators.prune import Pruners
-from conflate.plans import matching
+from conflate.plans import geometry, matching
 from conflate.sources import io
 from conflate.streaming import detections
 
@@ -410,3 +410,10 @@ def test_ambiguity_counts_places_without_all_pairs(spark, monkeypatch):
     """A window of a lattice fits as often as brute force says, and no shift is examined that too few points vote for."""
     monkeypatch.setattr(match, "shift_candidates", None)
     assert matching.Q["q_ambiguity_unique"](spark, "/root/testdata/sf0.001").first().places == 1
+
+
+def test_depth_of_a_table_of_orders(spark):
+    df = geometry.Q["q_depth"](spark, "/root/testdata/sf0.01")
+    assert df.inputFiles()[0].endswith("orders.parquet")
+    rows = df.collect()
+    assert len({r.depth for r in rows}) > 1 and all(r.depth == pyramid.depth(r.points, r.per_cell) for r in rows)
