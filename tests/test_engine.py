@@ -417,3 +417,11 @@ def test_depth_of_a_table_of_orders(spark):
     assert df.inputFiles()[0].endswith("orders.parquet")
     rows = df.collect()
     assert len({r.depth for r in rows}) > 1 and all(r.depth == pyramid.depth(r.points, r.per_cell) for r in rows)
+
+
+def test_nine_copies_of_image_points_are_never_broadcast(spark, tmp_path):
+    """A file of few bytes and many rows: its size alone would have it broadcast."""
+    spark.range(20_000).selectExpr("id as s_id", "0L as x", "0L as y").write.parquet(f"{tmp_path}/s")
+    moved = spark.range(5).selectExpr("id as m_id", "1 as z", "id * 1000 as x", "id as y")
+    plan = exam.near(moved, spark.read.parquet(f"{tmp_path}/s"), 30_000, ["z"])._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
