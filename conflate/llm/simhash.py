@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from conflate.llm.text import table, words_of
 from conflate.operators.components import connected_components
-from conflate.plans.materialize import discard, materialize
+from conflate.plans.materialize import batches_of, discard, materialize
 
 TILE_ROWS = 1_000_000
 SHORT = 64  # distinct shingles of a text up to which candidates are found exactly
@@ -21,6 +21,8 @@ SET_ROWS = 512  # texts of a group that are compared by their shingle sets at on
 SET_TILES = 12
 SET_GRAMS = 4_000_000  # shingles in a tile of sets
 ORDER_TEXTS, ORDER_GRAMS = 20_000, 200_000  # texts that shingles are counted in, and counts kept, to put rare shingles first
+TEXT_ROWS = 1000  # texts that are sent to Python at once
+ORDER_SLICES, ORDER_BATCH = 64, 500_000  # rows that a task's counts are packed into, and shingles it counts at a time
 
 
 def shingle_hashes(words: list[bytes], width: int, seed: int = 42) -> np.ndarray:
@@ -298,6 +300,55 @@ def overlaps(a: list[np.ndarray], b: list[np.ndarray], step: int = 4096) -> np.n
     return out
 
 
+def packed_counts(docs: DataFrame, width: int) -> DataFrame:
+    """``slice, grams, counts``: in how many texts a task has seen each shingle, packed into ``ORDER_SLICES`` rows by the hash.
+
+    A task counts before it sends, so there is no row for a shingle of a text, however many texts are alike.
+    """
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        got: list[np.ndarray] = []
+        size = 0
+
+        def pack() -> pd.DataFrame:
+            grams, counts = np.unique(np.concatenate(got), return_counts=True)
+            ends = np.searchsorted(grams, (np.arange(1, ORDER_SLICES, dtype=np.uint64) << np.uint64(64 - (ORDER_SLICES - 1).bit_length())))
+            parts = zip(np.split(grams, ends), np.split(counts, ends), strict=True)
+            return pd.DataFrame([(k, g.astype("<u8").tobytes(), c.astype("<u4").tobytes()) for k, (g, c) in enumerate(parts) if len(g)], columns=["slice", "grams", "counts"])
+
+        for f in frames:
+            for t in f["text"]:
+                got.append(np.unique(shingle_hashes(words_of(t), width)))
+                size += len(got[-1])
+                if size > ORDER_BATCH:
+                    yield pack()
+                    got, size = [], 0
+        if size:
+            yield pack()
+
+    return docs.select("text").mapInPandas(run, "slice int, grams binary, counts binary")
+
+
+def frequent_grams(packed: DataFrame, most: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles of three texts or more of ``packed_counts``, sorted, with their counts; at most about ``most``, the most frequent of each slice."""
+    each = -(-2 * (most or ORDER_GRAMS) // ORDER_SLICES)
+
+    def add(f: pd.DataFrame) -> pd.DataFrame:
+        g, c = (np.concatenate([np.frombuffer(x, kind) for x in f[name]]) for name, kind in (("grams", "<u8"), ("counts", "<u4")))
+        grams, at = np.unique(g, return_inverse=True)
+        counts = np.bincount(at, c).astype(np.int64)
+        top = np.lexsort((grams, -counts))[:each]
+        top = np.sort(top[counts[top] > 2])
+        return pd.DataFrame({"grams": [grams[top].astype("<u8").tobytes()], "counts": [counts[top].astype("<u4").tobytes()]})
+
+    rows = packed.groupBy("slice").applyInPandas(add, "grams binary, counts binary").collect()
+    grams, counts = (np.concatenate([np.frombuffer(r[k], kind) for r in rows] or [np.zeros(0, kind)]) for k, kind in (("grams", "<u8"), ("counts", "<u4")))
+    top = np.lexsort((grams, -counts.astype(np.int64)))[: most or ORDER_GRAMS]
+    grams, counts = grams[top].astype(np.uint64).view(np.int64), counts[top].astype(np.int64)
+    order = np.argsort(grams)
+    return grams[order], counts[order]
+
+
 def finer_groups(docs: DataFrame, groups: DataFrame, width: int, least: float) -> DataFrame:
     """``groups(node, component, size)`` with those over ``SET_ROWS`` texts cut into what their rarest shingles connect.
 
@@ -317,14 +368,8 @@ def finer_groups(docs: DataFrame, groups: DataFrame, width: int, least: float) -
     def hashed(text: str | None) -> np.ndarray:
         return np.unique(shingle_hashes(words_of(text), width))
 
-    def every(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            yield pd.DataFrame({"gram": np.concatenate([hashed(t) for t in f["text"]] or [np.zeros(0, np.uint64)]).view(np.int64)})
-
     some = big.where(F.pmod(F.xxhash64("node", F.lit(11)), F.lit(-(-n // ORDER_TEXTS))) == 0).select("node")
-    known = docs.select("node", "text").join(F.broadcast(some), "node").select("text").mapInPandas(every, "gram long").groupBy("gram").agg(F.count("*").alias("n"))
-    known = known.where("n > 2").orderBy(F.desc("n"), "gram").limit(ORDER_GRAMS).toPandas().sort_values("gram")
-    grams, counts = known["gram"].to_numpy(np.int64), known["n"].to_numpy(np.int64)
+    grams, counts = frequent_grams(packed_counts(docs.select("node", "text").join(F.broadcast(some), "node"), width))
 
     def firsts(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
@@ -420,20 +465,21 @@ def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, ra
     cols = docs.columns
     names = [f"f{k}" for k in range(n_words)]
     keyed = docs.withColumn("node", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id"), sets=True, short=SHORT / least, least=least), "prints")
-    pop = sum((F.bit_count(n) for n in names), F.lit(0)).cast("int")
-    texts = prints.groupBy("node").agg(*[F.first(n).alias(n) for n in (*names, "size", "prefix")], F.min("doc_id").alias("least")).withColumn("pop", pop)
-    texts = materialize(texts, "texts")
-    # Texts with one and the same fingerprint are one row in the tiles and join its group.
-    lead = texts.groupBy(*names, "pop").agg(F.min("node").alias("node"))
-    equal = texts.alias("t").join(lead.alias("l"), names).where("t.node <> l.node").select(F.col("t.node").alias("src"), F.col("l.node").alias("dst"))
-    starts = texts.select("node", F.explode("prefix").alias("gram"))
-    first = starts.groupBy("gram").agg(F.min("node").alias("dst"), F.count("*").alias("n")).where("n > 1")
-    shared = starts.join(first, "gram").where("node <> dst").select(F.col("node").alias("src"), "dst").distinct()
-    reached = connected_components(materialize(near_links(lead, radius, n_words).union(equal).union(shared), "links"))
-    groups = reached.union(reached.select(F.col("component").alias("node"), "component")).distinct()
-    groups = finer_groups(keyed, groups.join(texts.select("node", "size"), "node").select("node", "component", "size"), width, least)
-    labels = connected_components(similar_links(keyed, groups, width, least))
+    with batches_of(docs.sparkSession, TEXT_ROWS):
+        prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id"), sets=True, short=SHORT / least, least=least), "prints")
+        pop = sum((F.bit_count(n) for n in names), F.lit(0)).cast("int")
+        texts = prints.groupBy("node").agg(*[F.first(n).alias(n) for n in (*names, "size", "prefix")], F.min("doc_id").alias("least")).withColumn("pop", pop)
+        texts = materialize(texts, "texts")
+        # Texts with one and the same fingerprint are one row in the tiles and join its group.
+        lead = texts.groupBy(*names, "pop").agg(F.min("node").alias("node"))
+        equal = texts.alias("t").join(lead.alias("l"), names).where("t.node <> l.node").select(F.col("t.node").alias("src"), F.col("l.node").alias("dst"))
+        starts = texts.select("node", F.explode("prefix").alias("gram"))
+        first = starts.groupBy("gram").agg(F.min("node").alias("dst"), F.count("*").alias("n")).where("n > 1")
+        shared = starts.join(first, "gram").where("node <> dst").select(F.col("node").alias("src"), "dst").distinct()
+        reached = connected_components(materialize(near_links(lead, radius, n_words).union(equal).union(shared), "links"))
+        groups = reached.union(reached.select(F.col("component").alias("node"), "component")).distinct()
+        groups = finer_groups(keyed, groups.join(texts.select("node", "size"), "node").select("node", "component", "size"), width, least)
+        labels = connected_components(similar_links(keyed, groups, width, least))
     order = F.struct(F.col("least").isNull().alias("no_id"), F.col("least"), F.col("node"))
     named = texts.join(labels, "node", "left").select("node", order.alias("o"), F.coalesce("component", "node").alias("c"))
     stays = named.groupBy("c").agg(F.min("o").alias("o")).select(F.col("o.node").alias("node"), F.col("o.least").alias("least"))
