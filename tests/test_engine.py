@@ -5,6 +5,8 @@ import math
 import random
 import struct
 
+import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -425,3 +427,26 @@ def test_nine_copies_of_image_points_are_never_broadcast(spark, tmp_path):
     moved = spark.range(5).selectExpr("id as m_id", "1 as z", "id * 1000 as x", "id as y")
     plan = exam.near(moved, spark.read.parquet(f"{tmp_path}/s"), 30_000, ["z"])._jdf.queryExecution().executedPlan().toString()
     assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
+def test_first_exam_in_arrays_loses_no_transformation():
+    """No place within delta of a point is called far, at any coarseness, and candidates that reach alpha all stay; most others go."""
+    r = np.random.default_rng(7)
+    gx, gy = np.meshgrid(np.arange(20), np.arange(20))
+    x, y = ((g * 120_000 + r.integers(-30_000, 30_000, g.shape)).ravel() for g in (gx, gy))
+    near = lambda px, py: ((px[:, None] - x) ** 2 + (py[:, None] - y) ** 2 <= 30_000**2).any(axis=1)
+    px, py = r.integers(-90_000, 2_500_000, 3000), r.integers(-90_000, 2_500_000, 3000)
+    for most in (1 << 27, 5000, 50):
+        far = pyramid.NearGrid.of(x, y, 30_000, most).far(px.astype(float), py.astype(float))
+        assert not (far & near(px, py)).any() and (most < 100 or far.any())
+    assert pyramid.NearGrid.of(x[:0], y[:0], 30_000).far(px, py).all()
+    at = r.choice(400, 40, replace=False)
+    mx, my = x[at] / 2.5, y[at] / 2.5
+    mx[:8] += 40_000  # a fifth lies elsewhere
+    n = 2000
+    c = pd.DataFrame({"map_id": r.choice([1, 2], n), "sx": r.uniform(2.4, 2.6, n), "sy": r.uniform(2.4, 2.6, n), "tx": r.uniform(-60_000, 60_000, n), "ty": r.uniform(-60_000, 60_000, n)})
+    c.loc[:99, ["sx", "sy", "tx", "ty"]] = [2.5, 2.5, 0, 0]
+    grid = pyramid.NearGrid.of(x, y, 30_000)
+    kept = pyramid.still_possible(c, {k: (mx, my, 12) for k in (1, 2)}, grid)
+    hits = np.array([near(np.floor(a.sx * mx + a.tx), np.floor(a.sy * my + a.ty)).sum() for a in c.itertuples()])
+    assert kept[hits >= 28].all() and kept[:100].all() and kept.mean() < 0.5
