@@ -15,7 +15,7 @@ from conflate.operators import warp
 from conflate.operators.pyramid import build
 from conflate.plans import sql_text as t
 from conflate.plans.matching import LAT0, LON0, nets
-from conflate.plans.materialize import shared_dir
+from conflate.plans.materialize import materialize, shared_dir
 from conflate.sources import io, raster
 from conflate.sources.fixtures import BLOCK, WIN_H, distort, map_list, network, plant
 from conflate.streaming import detections as st
@@ -255,7 +255,7 @@ def q_scan_points(spark, d):
 @query("q_scan_accuracy")
 def q_scan_accuracy(spark, d):
     """Precision and recall of the scanned crossings within five pixels of the true ones."""
-    found = scanned(spark, d).select(F.col("j_id").alias("f_id"), "x", "y")
+    found = materialize(scanned(spark, d).select(F.col("j_id").alias("f_id"), "x", "y"), "crossings")
     truth = network(spark, d).points().select(F.col("s_id").alias("t_id"), cell("x", 10_000).alias("x"), cell("y", 10_000).alias("y"))
     return ev.detection_pr(found, truth, 5)
 

@@ -281,6 +281,36 @@ def test_morphology_and_thinning(spark):
     assert px(mapscan.linear_components(df)) == ink - {(40, 40), (41, 40)}
 
 
+def test_scan_by_tiles_equals_steps_over_whole_images(spark):
+    rnd = random.Random(52)
+    ink = {(x, 10 * k + rnd.randint(0, 1)) for k in range(-2, 3) for x in range(-30, 30) if rnd.random() < 0.95} | {(14 * k, y) for k in range(-2, 3) for y in range(-25, 25)}
+    ink |= {(rnd.randint(-30, 30), rnd.randint(-25, 25)) for _ in range(150)}
+    df = spark.createDataFrame(sorted(ink) + sorted(ink)[:5], "px long, py long")
+    px = lambda d: {(r.px, r.py) for r in d.collect()}
+    up = {}
+    for p in ink:
+        if p in up:
+            continue
+        seen, todo = {p}, [p]
+        while todo:
+            x, y = todo.pop()
+            new = {(x + i, y + j) for i in (-1, 0, 1) for j in (-1, 0, 1)} & ink - seen
+            seen |= new
+            todo += new
+        first = min(seen, key=lambda q: q[::-1])
+        up |= {q: ((first[1] + 1_000_000) * 4_000_000 + first[0] + 1_000_000, max(max(c) - min(c) for c in zip(*seen, strict=True))) for q in seen}
+    for size in (16, 37, mapscan.TILE):
+        assert {(r.px, r.py): r.component for r in mapscan.components(df, size).collect()} == {p: c for p, (c, _) in up.items()}
+        assert px(mapscan.linear_components(df, 6, size)) == {p for p, (_, box) in up.items() if box >= 6}
+    lines = mapscan.thin(mapscan.close(mapscan.linear_components(df)), 2)
+    want, corners = px(lines), px(mapscan.corners(lines))
+    for size in (16, mapscan.TILE):
+        got = mapscan.traced(df, size=size)
+        assert px(got) == want and px(got.where("branches >= 3")) == corners and corners and got.count() == len(want)
+    places = [{tuple(r) for r in mapscan.junctions(mapscan.traced(df), 4, size).collect()} for size in (16, mapscan.TILE)]
+    assert places[0] == places[1] and places[0]
+
+
 def test_vector_median_against_all_pairs(spark):
     rnd = random.Random(4)
     rows = [(1, i, rnd.randint(-9, 9), rnd.randint(-9, 9)) for i in range(31)]
