@@ -311,6 +311,21 @@ def test_scan_by_tiles_equals_steps_over_whole_images(spark):
     assert places[0] == places[1] and places[0]
 
 
+def test_pairs_in_reach_equal_the_join_of_all_pairs(spark):
+    rnd = random.Random(53)
+    pts = [(rnd.randint(-900_000, 900_000), rnd.randint(-500_000, 700_000), rnd.choice([3, 3, 4]), 1 << rnd.randrange(24)) for _ in range(150)]
+    s = spark.createDataFrame([(i, *p) for i, p in enumerate(pts)], IMG).withColumn("code", F.col("s_id") % 3)
+    m = spark.createDataFrame([(k, i, pts[i][0] // (2 + k), -pts[i][1] // 2, *pts[i][2:], 2000) for k in (1, 2) for i in range(25 * k, 25 * k + 14)], MAP)
+    mp = pyramid.map_pairs(m)
+    keys = lambda df: sorted(tuple(r) for r in df.select(*pyramid.PAIR_KEYS).collect())
+    for p in (Pruners(), Pruners(degree=False, bearing_sectors=3), Pruners(degree_slack=1, bearings=False, angle_sectors=2), Pruners(bearings=False, pair_angle=False)):
+        for new_only in (False, True):
+            want = keys(pyramid.solve(pyramid.pair_candidates(mp, pyramid.pairs_at(s.withColumn("code", F.col("code")), 1, 0, 4, new_only), p)))
+            got = keys(pyramid.solve(pyramid.candidates_in_reach(mp, s.withColumn("child", F.col("code")), p, new_only)))
+            assert got == want and want
+    assert pyramid.candidates_in_reach(mp, s.withColumn("child", F.col("code")).where("false"), Pruners()).count() == 0
+
+
 def test_vector_median_against_all_pairs(spark):
     rnd = random.Random(4)
     rows = [(1, i, rnd.randint(-9, 9), rnd.randint(-9, 9)) for i in range(31)]
