@@ -23,6 +23,7 @@ SET_GRAMS = 4_000_000  # shingles in a tile of sets
 ORDER_TEXTS, ORDER_GRAMS = 20_000, 200_000  # texts that shingles are counted in, and counts kept, to put rare shingles first
 TEXT_ROWS = 1000  # texts that are sent to Python at once
 ORDER_SLICES, ORDER_BATCH = 64, 500_000  # rows that a task's counts are packed into, and shingles it counts at a time
+LARGE = 4096  # holders of a first shingle up to which their fingerprints meet in the shingle's task
 
 
 def shingle_hashes(words: list[bytes], width: int, seed: int = 42) -> np.ndarray:
@@ -60,19 +61,35 @@ def _remix(h: np.ndarray, k: int) -> np.ndarray:
         return x ^ (x >> np.uint64(31))
 
 
-def fingerprints(docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple[str, ...] = ("doc_id",), sets: bool = False, short: float = 0, least: float = 0.8) -> DataFrame:
+def first_grams(h: np.ndarray, grams: np.ndarray, counts: np.ndarray, least: float) -> np.ndarray:
+    """The first of a text's distinct shingles, so many that any two texts of a similarity of ``least`` share one.
+
+    The order is by the counts of ``grams`` (sorted), shingles that are not among them first; any one order loses no pair.
+    """
+    seen = np.zeros(len(h), np.int64)
+    if len(grams):
+        at = np.minimum(np.searchsorted(grams, h), len(grams) - 1)
+        seen = np.where(grams[at] == h, counts[at], 0)
+    return h[np.lexsort((h, seen))][: len(h) - math.ceil(least * len(h) - 1e-9) + 1]
+
+
+def fingerprints(
+    docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple[str, ...] = ("doc_id",), sets: bool = False, short: float = 0, least: float = 0.8,
+    order: tuple[np.ndarray, np.ndarray] | None = None,
+) -> DataFrame:
     """``carry`` columns plus ``f0..`` (signed 64-bit words of the fingerprint) of every text; map-only.
 
     ``f0`` has the bits set in over half of the shingles' XXH64. Further words vote over a
     mixed form of the same hashes. Null and blank texts have fingerprint zero. With ``sets`` a repeated shingle votes
     once, and there are also ``size``, the number of distinct shingles, and ``prefix``: of texts with up to ``short`` of them, the
-    smallest hashes, so many that two texts of a similarity of ``least`` share one.
+    smallest hashes, so many that two texts of a similarity of ``least`` share one. With ``order``, frequent shingles and their counts,
+    there is also ``firsts``, the ``first_grams`` of every text as bytes.
     """
     names = [f"f{k}" for k in range(n_words)]
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            cols, size, prefix = {n: [] for n in names}, [], []
+            cols, size, prefix, firsts = {n: [] for n in names}, [], [], []
             for t in f["__text"]:
                 h = shingle_hashes(words_of(t), width)
                 if sets:
@@ -80,6 +97,8 @@ def fingerprints(docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple
                     size.append(len(h))
                     some = len(h) - math.ceil(least * len(h) - 1e-9) + 1 if 0 < len(h) <= short else 0
                     prefix.append(h[:some].view(np.int64))
+                    if order is not None:
+                        firsts.append(first_grams(h.view(np.int64), *order, least).astype("<i8").tobytes())
                 for k, n in enumerate(names):
                     cols[n].append(majority_bits(h if k == 0 else _remix(h, k)))
             out = f[list(carry)].copy()
@@ -87,10 +106,12 @@ def fingerprints(docs: DataFrame, width: int = 3, n_words: int = 1, carry: tuple
                 out[n] = np.array(cols[n], dtype=np.uint64).view(np.int64)
             if sets:
                 out["size"], out["prefix"] = size, prefix
+                if order is not None:
+                    out["firsts"] = firsts
             yield out
 
     given = docs.select(*carry, F.col("text").alias("__text"))
-    schema = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry] + [f"{n} long" for n in names] + ["size int", "prefix array<long>"] * sets)
+    schema = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry] + [f"{n} long" for n in names] + ["size int", "prefix array<long>"] * sets + ["firsts binary"] * (sets and order is not None))
     return given.mapInPandas(run, schema)
 
 
@@ -257,6 +278,85 @@ def near_links(prints: DataFrame, radius: int, n_words: int = 1, tile_rows: int
     return placed.mapInPandas(compare, f"src {kind}, dst {kind}")
 
 
+def links_among(e: np.ndarray, names: list[str], radius: int, large: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Links between holders of one ``gram`` within ``radius`` bits, two arrays of nodes, and the nodes in groups of over ``large`` holders, left to tiles.
+
+    ``e`` has ``gram, node`` and the words of the fingerprint. Only links that join two trees are returned, which preserves components.
+    """
+    e = e[np.argsort(e["gram"], kind="stable")]
+    size = np.diff(np.r_[np.flatnonzero(np.r_[True, e["gram"][1:] != e["gram"][:-1]]), len(e)])
+    hot = np.unique(e["node"][np.repeat(size > large, size)])
+    some = (size > 1) & (size <= large)
+    e, size = e[np.repeat(some, size)], size[some]
+    node, at = np.unique(e["node"], return_inverse=True)
+    bits = np.stack([e[n] for n in names], axis=1)
+    tree, ends = _Forest(len(node)), np.cumsum(size)
+    end, i, d = np.repeat(ends, size), np.flatnonzero(np.repeat(size <= 64, size)), 1
+    while len(i := i[i + d < end[i]]):
+        near = i[np.bitwise_count(bits[i] ^ bits[i + d]).sum(axis=1) <= radius]
+        tree.add(at[near], at[near + d])
+        d += 1
+    for b, n in zip((ends - size)[size > 64].tolist(), size[size > 64].tolist(), strict=True):
+        of, part = at[b : b + n], bits[b : b + n]
+        root = tree.roots()[of]
+        if (root != root[0]).any():
+            for x, y in compare_tiles(part, part, radius, True):
+                tree.add(of[x], of[y])
+    x, y = np.array(tree.links, np.int64).reshape(-1, 2).T
+    return node[x], node[y], hot
+
+
+def met_links(prints: DataFrame, radius: int, n_words: int, large: int) -> DataFrame:
+    """Links between rows of ``prints(node, f0.., firsts)`` that share a first shingle and differ in at most ``radius`` bits.
+
+    Returns ``src, dst, large``. Each text goes to its first shingles, packed by task, and meets their other holders, so the work grows with
+    the texts and not with their pairs. Holders of a shingle that more than ``large`` texts have first are not compared but named, as ``src``
+    of a row with ``large``: they are for ``near_links``. Shingles go by their slice and 32 bits more; where two clash, texts are compared in vain.
+    """
+    names = [f"f{k}" for k in range(n_words)]
+    kind = np.dtype([("gram", "<u4"), ("node", "<i8"), *[(n, "<u8") for n in names]])
+    total = prints.agg(F.sum(F.length("firsts"))).first()[0] or 0
+    slices = max(int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-total // (8 * ORDER_BATCH)))
+
+    def deal(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        got: list[pd.DataFrame] = []
+        size = 0
+
+        def pack() -> pd.DataFrame:
+            f = pd.concat(got, ignore_index=True)
+            grams = np.frombuffer(b"".join(f["firsts"]), "<u8")
+            to = ((grams >> np.uint64(32)) % np.uint64(slices)).astype(np.int64)
+            order = np.argsort(to, kind="stable")
+            row = np.repeat(np.arange(len(f)), f["firsts"].map(len).to_numpy() // 8)[order]
+            e = np.empty(len(order), kind)
+            e["gram"] = (grams & np.uint64(0xFFFFFFFF))[order]
+            for n in ("node", *names):
+                e[n] = f[n].to_numpy(np.int64).view(kind[n])[row]
+            k, starts = np.unique(to[order], return_index=True)
+            return pd.DataFrame({"slice": k, "met": [x.tobytes() for x in np.split(e, starts[1:])]})
+
+        for f in frames:
+            got.append(f)
+            size += int(f["firsts"].map(len).sum()) // 8
+            if size > ORDER_BATCH:
+                yield pack()
+                got, size = [], 0
+        if size:
+            yield pack()
+
+    def compare(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        parts: dict[int, list[bytes]] = {}
+        for f in frames:
+            for k, b in zip(f["slice"], f["met"], strict=True):
+                parts.setdefault(k, []).append(b)
+        for k in list(parts):
+            src, dst, hot = links_among(np.frombuffer(b"".join(parts.pop(k)), kind), names, radius, large)
+            yield pd.DataFrame({"src": np.r_[src, hot], "dst": np.r_[dst, hot], "large": np.arange(len(src) + len(hot)) >= len(src)})
+
+    dealt = prints.select("node", *names, "firsts").mapInPandas(deal, "slice int, met binary")
+    return dealt.repartition(slices, "slice").mapInPandas(compare, "src long, dst long, large boolean")
+
+
 def simhash_components(docs: DataFrame, width: int = 3, radius: int = 2) -> DataFrame:
     """Fingerprint and component of every row.
 
@@ -365,23 +465,13 @@ def finer_groups(docs: DataFrame, groups: DataFrame, width: int, least: float) -
         discard(big)
         return groups
 
-    def hashed(text: str | None) -> np.ndarray:
-        return np.unique(shingle_hashes(words_of(text), width))
-
     some = big.where(F.pmod(F.xxhash64("node", F.lit(11)), F.lit(-(-n // ORDER_TEXTS))) == 0).select("node")
     grams, counts = frequent_grams(packed_counts(docs.select("node", "text").join(F.broadcast(some), "node"), width))
 
     def firsts(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            out, first = f[["node", "component"]].copy(), []
-            for t in f["text"]:
-                h = hashed(t).view(np.int64)
-                seen = np.zeros(len(h), np.int64)
-                if len(grams):
-                    at = np.minimum(np.searchsorted(grams, h), len(grams) - 1)
-                    seen = np.where(grams[at] == h, counts[at], 0)
-                first.append(h[np.lexsort((h, seen))][: len(h) - math.ceil(least * len(h) - 1e-9) + 1])
-            out["first"] = first
+            out = f[["node", "component"]].copy()
+            out["first"] = [first_grams(np.unique(shingle_hashes(words_of(t), width)).view(np.int64), grams, counts, least) for t in f["text"]]
             yield out
 
     read = docs.select("node", "text").join(big, "node").select("node", "component", "text").mapInPandas(firsts, "node long, component long, first array<long>")
@@ -454,9 +544,12 @@ def similar_links(docs: DataFrame, groups: DataFrame, width: int, least: float)
 def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, radius: int = 34, n_words: int = 2) -> DataFrame:
     """Keep one row of each group of near-duplicate texts, with all columns of ``docs``.
 
-    Candidates are all pairs whose ``n_words`` x 64-bit fingerprints over distinct ``width``-word shingles differ in
+    Candidates are pairs whose ``n_words`` x 64-bit fingerprints over distinct ``width``-word shingles differ in
     at most ``radius`` bits, and, where one text has ``SHORT`` shingles or fewer, all pairs that share one of their smallest
-    shingle hashes, which no pair of a similarity of ``least`` fails to do. Candidates only form groups of texts that candidates connect, large
+    shingle hashes, which no pair of a similarity of ``least`` fails to do. Fingerprints are compared where two texts share one of their
+    first shingles, rare ones first (``first_grams``), as all pairs of a similarity of ``least`` do (``met_links``); only texts with a first shingle
+    that over ``LARGE`` texts have are compared all with all, in tiles. Counts in a sample of texts make the order; it decides which pairs meet in vain, not
+    whether a similar pair meets. Candidates only form groups of texts that candidates connect, large
     ones are cut where no similar pair can be (``finer_groups``), and within a group all pairs are compared by their shingle sets, and those with a similarity of ``least`` or more are linked. So no
     pair that fails the check stands for another. Of each
     component the row with the smallest id stays. Texts that are equal fall
@@ -466,7 +559,9 @@ def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, ra
     names = [f"f{k}" for k in range(n_words)]
     keyed = docs.withColumn("node", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
     with batches_of(docs.sparkSession, TEXT_ROWS):
-        prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id"), sets=True, short=SHORT / least, least=least), "prints")
+        some = keyed.where(F.pmod(F.xxhash64("node", F.lit(11)), F.lit(max(1, -(-docs.count() // ORDER_TEXTS)))) == 0)
+        order = frequent_grams(packed_counts(some, width))
+        prints = materialize(fingerprints(keyed, width, n_words, ("node", "doc_id"), sets=True, short=SHORT / least, least=least, order=order), "prints")
         pop = sum((F.bit_count(n) for n in names), F.lit(0)).cast("int")
         texts = prints.groupBy("node").agg(*[F.first(n).alias(n) for n in (*names, "size", "prefix")], F.min("doc_id").alias("least")).withColumn("pop", pop)
         texts = materialize(texts, "texts")
@@ -476,7 +571,10 @@ def drop_near_duplicates(docs: DataFrame, width: int = 5, least: float = 0.8, ra
         starts = texts.select("node", F.explode("prefix").alias("gram"))
         first = starts.groupBy("gram").agg(F.min("node").alias("dst"), F.count("*").alias("n")).where("n > 1")
         shared = starts.join(first, "gram").where("node <> dst").select(F.col("node").alias("src"), "dst").distinct()
-        reached = connected_components(materialize(near_links(lead, radius, n_words).union(equal).union(shared), "links"))
+        met = materialize(met_links(prints, radius, n_words, LARGE), "met")
+        hot = texts.join(met.where("large").select(F.col("src").alias("node")).distinct(), "node").groupBy(*names, "pop").agg(F.min("node").alias("node"))
+        near = met.where("not large").select("src", "dst").union(near_links(materialize(hot, "hot"), radius, n_words))
+        reached = connected_components(materialize(near.union(equal).union(shared), "links"))
         groups = reached.union(reached.select(F.col("component").alias("node"), "component")).distinct()
         groups = finer_groups(keyed, groups.join(texts.select("node", "size"), "node").select("node", "component", "size"), width, least)
         labels = connected_components(similar_links(keyed, groups, width, least))
