@@ -495,3 +495,26 @@ def test_first_exam_in_arrays_loses_no_transformation():
     kept = pyramid.still_possible(c, {k: (mx, my, 12) for k in (1, 2)}, grid)
     hits = np.array([near(np.floor(a.sx * mx + a.tx), np.floor(a.sy * my + a.ty)).sum() for a in c.itertuples()])
     assert kept[hits >= 28].all() and kept[:100].all() and kept.mean() < 0.5
+
+
+def test_image_points_move_once_for_all_maps(spark):
+    """Maps of very different extents, and one beyond a tile of shifts: the same shifts as without tiles, and no image point is multiplied by maps."""
+    import random
+
+    from conflate.operators import match
+
+    rnd = random.Random(61)
+    image = [(i, rnd.randrange(6_000_000), rnd.randrange(6_000_000)) for i in range(300)]
+    s = spark.createDataFrame([(i, x, y, 3 + i % 2, 1 << i % 4) for i, x, y in image], "s_id long, x long, y long, degree int, mask int")
+    rows = []
+    for map_id, wide in enumerate((900_000, 2_500_000, 5_000_000)):
+        inside = [p for p in image if p[1] < wide and p[2] < wide]
+        rows += [(map_id, i, x + rnd.randrange(-9000, 9000), 1000 - y, 3 + i % 2, 1 << i % 4, 1000) for i, x, y in inside]
+    m = spark.createDataFrame(rows, "map_id int, m_id long, px long, py long, degree int, mask int, mpp int")
+    g = match.to_ground(m)
+    plan = match.tile_candidates(g, s, match.ALPHA, match.DELTA)._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
+    tiles, plain = ({tuple(r) for r in match.with_scale(m, s, prefilter=p).collect()} for p in ("tiles", None))
+    assert tiles == plain and {r[0] for r in tiles} == {0, 1, 2}
+    empty = match.tile_candidates(g.where("false"), s, match.ALPHA, match.DELTA)
+    assert empty.count() == 0
